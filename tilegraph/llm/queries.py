@@ -6,16 +6,24 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tilegraph.llm import licenses, quality_rules, warc
+from tilegraph.llm import fingerprints, licenses, quality_ranker, quality_rules, warc
 from tilegraph.llm.common import new_path, table
 
 
+def op1_quality_ranker(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_ranker.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), ["doc_id"])
+
+
 def op2_warc_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = new_path(spark, "warc")
     warc.write_archives(table(spark, sf_dir, "pages"), path)
     return warc.read_archives(spark, path).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op7_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.with_neighbours(table(spark, sf_dir, "documents"))
+
+
 def op8_license_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents"), ["doc_id"])
 
@@ -26,7 +34,9 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_quality_ranker": op1_quality_ranker,
         "op2_warc_segments": op2_warc_segments,
+        "op7_fingerprints": op7_fingerprints,
         "op8_license_index": op8_license_index,
         "op10_quality_rules": op10_quality_rules,
     }
