@@ -3,7 +3,7 @@
 Archives are plain WARC/1.1 files, compressed with gzip, that Spark's own text writer and reader
 move, so any file system that Spark knows can hold them. The writer frames every payload with
 chunked transfer coding and begins a new chunk inside each byte sequence that looks like the
-start of a record; a reader can therefore split a file at record starts without having parsed
+start of a record; a reader can therefore split a file at version lines without having parsed
 what comes before. Blocks longer than `segment_bytes` are split into a first record and
 continuation records, which the reader groups by origin id, orders by segment number and checks
 against the total length before it removes the chunked framing. A group holds one payload, so
@@ -30,7 +30,8 @@ from tilegraph.llm.common import arrow_batches, delete, materialise, new_path
 
 CRLF = b"\r\n"
 VERSION = b"WARC/1.1"
-START = CRLF + CRLF + VERSION + CRLF
+#: Where the reader splits: no part of it begins it anew, so no match is lost between two buffers.
+START = VERSION + CRLF
 SEGMENT_BYTES = 16_384
 CHUNK_BYTES = 8_192
 MANY_BYTES = 4 << 20
@@ -83,7 +84,7 @@ def records_of(page: int | None, url: str | None, payload: bytes, keeper: int |
     """The records of one page. keeper: the page that holds the payload, where it repeats."""
     digest = digest_of(payload)
     origin = record_id(page, digest)
-    uri = None if url is None else "".join(url.split())
+    uri = None if url is None else "".join(url.split()).replace("WARC/", "WARC%2F")
     same = [("WARC-Date", "1970-01-01T00:00:00Z"), ("X-Page-Id", page), ("WARC-Payload-Digest", f"sha1:{digest}"), ("X-Payload-Length", len(payload))]
     if repeats and page != keeper:
         block = b"HTTP/1.1 200 OK\r\nContent-Length: %d\r\n\r\n" % len(payload)
