@@ -7,7 +7,7 @@ from collections.abc import Callable
 from tilegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from tilegraph.llm import fingerprints, licenses, packing, quality_ranker, quality_rules, warc
+from tilegraph.llm import fingerprints, licenses, near_dedup, packing, quality_ranker, quality_rules, warc
 from tilegraph.llm.common import new_path, table
 
 
@@ -21,6 +21,10 @@ def op2_warc_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.read_archives(spark, path).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op3_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
@@ -41,6 +45,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_ranker": op1_quality_ranker,
         "op2_warc_segments": op2_warc_segments,
+        "op3_near_dedup": op3_near_dedup,
         "op6_packing": op6_packing,
         "op7_fingerprints": op7_fingerprints,
         "op8_license_index": op8_license_index,
