@@ -6,8 +6,9 @@ from collections.abc import Callable
 
 from tilegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from tilegraph.llm import fingerprints, licenses, near_dedup, packing, quality_ranker, quality_rules, warc
+from tilegraph.llm import fingerprints, language_id, licenses, line_templates, near_dedup, packing, quality_ranker, quality_rules, warc
 from tilegraph.llm.common import new_path, table
 
 
@@ -25,6 +26,11 @@ def op3_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op4_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = line_templates.without_recurring(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return done.select("doc_id", F.col("_lines").alias("n_lines"), F.col("_dropped").alias("n_dropped"), "text")
+
+
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
@@ -37,6 +43,10 @@ def op8_license_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents"), ["doc_id"])
 
 
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(language_id.of_documents(table(spark, sf_dir, "documents")), ["doc_id"])
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(table(spark, sf_dir, "documents"), ["doc_id"])
 
@@ -46,9 +56,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quality_ranker": op1_quality_ranker,
         "op2_warc_segments": op2_warc_segments,
         "op3_near_dedup": op3_near_dedup,
+        "op4_line_templates": op4_line_templates,
         "op6_packing": op6_packing,
         "op7_fingerprints": op7_fingerprints,
         "op8_license_index": op8_license_index,
+        "op9_language_id": op9_language_id,
         "op10_quality_rules": op10_quality_rules,
     }
 
