@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from tilegraph.llm.common import arrow_batches, materialise, text_or_empty
 
 LENGTH, UNIT, END_ID = 2048, 8, 1
-MOST_CACHED = 1_000_000
+MOST_CACHED = 1_500_000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 #: Latin-1 texts: a letter and the ASCII mark behind it are tokens apart from each other.
 SEAM = re.compile(r"(?<=[a-zß-öø-ÿ])(?=[!-&(-/:-@\[-`{-~])")
@@ -50,9 +50,12 @@ class WordTokens:
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, normalizers, pre_tokenizers
 
         self.model = Tokenizer.from_file(path)
+        self.lean = Tokenizer.from_file(path)  # for lower-case Latin words, which its steps would leave as they are
+        self.lean.normalizer = normalizers.Sequence([])
+        self.lean.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         size = self.model.get_vocab_size(with_added_tokens=True)
         self.ends = np.array([(self.model.id_to_token(i) or "").endswith("</w>") for i in range(size)])
         self.cache: dict[str, bytes] = {}
@@ -64,9 +67,9 @@ class WordTokens:
         if len(self.cache) > MOST_CACHED:
             self.cache.clear()
         plain = [w for w in words if PLAIN.fullmatch(w)]
-        for a in range(0, len(plain), 2000):
-            some = plain[a : a + 2000]
-            ids = np.array(self.model.encode(" ".join(some), add_special_tokens=False).ids, "<u4")
+        for a in range(0, len(plain), 100):
+            some = plain[a : a + 100]
+            ids = np.array(self.lean.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
             ends = np.flatnonzero(self.ends[ids]) + 1
             if len(ends) == len(some) and ends[-1] == len(ids):
                 self.cache.update(zip(some, (x.tobytes() for x in np.split(ids, ends[:-1]))))
@@ -80,9 +83,9 @@ class WordTokens:
             if "<|" in t:  # may hold a special token's string
                 parts.append(None)
             elif WIDE.search(t):
-                parts.append(re.split("[ \n]+", t))
+                parts.append(t.replace("\n", " ").split(" "))
             else:
-                parts.append(re.split("[ \n]+", SEAM.sub(" ", t.lower())))
+                parts.append(SEAM.sub(" ", t.lower()).replace("\n", " ").split(" "))
         known = self.cache
         for a in range(0, len(texts), 64):
             new = {w for x in parts[a : a + 64] if x for w in x} - known.keys()
@@ -144,6 +147,20 @@ def knapsack(prices: np.ndarray, capacity: int) -> tuple[float, np.ndarray]:
     return float(best[capacity]), pattern
 
 
+def inverse_of(matrix: np.ndarray) -> np.ndarray:
+    """Gauss-Jordan elimination; small enough to need no threads, which a busy driver would wait for."""
+    n = len(matrix)
+    work = np.hstack([matrix, np.eye(n)])
+    for k in range(n):
+        best = k + int(np.argmax(np.abs(work[k:, k])))
+        work[[k, best]] = work[[best, k]]
+        work[k] /= work[k, k]
+        factor = work[:, k].copy()
+        factor[k] = 0
+        work -= np.multiply.outer(factor, work[k])
+    return work[:, n:]
+
+
 def solve(demand: np.ndarray, capacity: int, rounds: int = 4000) -> tuple[np.ndarray, np.ndarray]:
     """Patterns (rows) and how often the linear program uses each. Classes without demand are left out.
 
@@ -155,7 +172,7 @@ def solve(demand: np.ndarray, capacity: int, rounds: int = 4000) -> tuple[np.nda
     if not m:
         return np.zeros((0, len(demand)), dtype=int), np.zeros(0)
     basis = np.diag((capacity // (classes + 1)).astype(float))
-    inverse, amount = np.linalg.inv(basis), demand[classes] / np.diag(basis)
+    inverse, amount = np.diag(1 / np.diag(basis)), demand[classes] / np.diag(basis)
     for k in range(rounds):
         duals = inverse.sum(0)
         prices = np.zeros(len(demand))
@@ -169,13 +186,13 @@ def solve(demand: np.ndarray, capacity: int, rounds: int = 4000) -> tuple[np.nda
         out = int(np.argmin(ratio))
         basis[:, out] = column
         if k % 200 == 199:
-            inverse = np.linalg.inv(basis)
+            inverse = inverse_of(basis)
             amount = np.maximum((inverse * demand[classes]).sum(1), 0)
         else:
             amount = np.maximum(amount - ratio[out] * step, 0)
             amount[out] = ratio[out]
             row = inverse[out] / step[out]
-            inverse -= np.outer(step, row)
+            inverse -= np.multiply.outer(step, row)
             inverse[out] = row
     patterns = np.zeros((m, len(demand)), dtype=int)
     patterns[:, classes] = basis.T.round().astype(int)
