@@ -8,7 +8,7 @@ from tilegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilegraph.llm import fingerprints, language_id, licenses, line_templates, near_dedup, packing, quality_ranker, quality_rules, warc
+from tilegraph.llm import fingerprints, language_id, licenses, line_templates, near_dedup, packing, quality_ranker, quality_rules, sentencepiece_scan, warc
 from tilegraph.llm.common import new_path, table
 
 
@@ -31,6 +31,10 @@ def op4_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", F.col("_lines").alias("n_lines"), F.col("_dropped").alias("n_dropped"), "text")
 
 
+def op5_sentencepiece_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentencepiece_scan.encode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
@@ -57,6 +61,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_warc_segments": op2_warc_segments,
         "op3_near_dedup": op3_near_dedup,
         "op4_line_templates": op4_line_templates,
+        "op5_sentencepiece_scan": op5_sentencepiece_scan,
         "op6_packing": op6_packing,
         "op7_fingerprints": op7_fingerprints,
         "op8_license_index": op8_license_index,
