@@ -80,7 +80,7 @@ def gathered(tiles: DataFrame, b: int, size: int, close) -> DataFrame:
         rows = [(i, j, m[i * b : (i + 1) * b, j * b : (j + 1) * b].copy()) for i in range(g) for j in range(g)]
         return pd.DataFrame([(i, j, t.tobytes()) for i, j, t in rows if (t < INF).any()], columns=["br", "bc", "cells"])
 
-    return tiles.groupBy(F.lit(0)).applyInPandas(run, TILES)
+    return tiles.groupBy(F.lit("all").alias("g")).applyInPandas(run, TILES)
 
 
 def quadrant(tiles: DataFrame, b: int, size: int, base: int, semiring=kernels.MIN_PLUS) -> DataFrame:

@@ -63,7 +63,7 @@ def whole(edges: DataFrame, start: DataFrame | None = None, linked: bool = False
     rows = edges.select("l", "r")
     if start is not None:
         rows = rows.join(start.select("l", "r", F.lit(True).alias("start")), ["l", "r"], "left").withColumn("start", F.coalesce("start", F.lit(False)))
-    return rows.groupBy(F.lit(0)).applyInPandas(lambda g: _run(g, linked), MATCHING)
+    return rows.groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _run(g, linked), MATCHING)
 
 
 def quarters(edges: DataFrame) -> DataFrame:

@@ -28,7 +28,7 @@ def _forest(frame: pd.DataFrame, kind: str, queue: str) -> pd.DataFrame:
 
 def prim(edges: DataFrame, kind: str = "array", queue: str = "lazy") -> DataFrame:
     """Prim's search in one task, restarted for each component."""
-    return edges.select("src", "dst", "w").groupBy(F.lit(0)).applyInPandas(lambda g: _forest(g, kind, queue), TREE)
+    return edges.select("src", "dst", "w").groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _forest(g, kind, queue), TREE)
 
 
 def partitioned(edges: DataFrame, parts: int = 8) -> DataFrame:

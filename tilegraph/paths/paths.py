@@ -24,7 +24,7 @@ def single_source(edges: DataFrame, source: int, kind: str = "array", queue: str
         labels, _ = local.search(g, at[source], False, local.QUEUES[queue])
         return pd.DataFrame({"id": ids[list(labels)], "dist": list(labels.values())})
 
-    return edges.select("src", "dst", "w").groupBy(F.lit(0)).applyInPandas(run, "id long, dist long")
+    return edges.select("src", "dst", "w").groupBy(F.lit("all").alias("g")).applyInPandas(run, "id long, dist long")
 
 
 def all_pairs(edges: DataFrame, sources: DataFrame, parts: int = 8, most_edges: int = 50_000_000) -> DataFrame:
@@ -49,7 +49,7 @@ def all_pairs(edges: DataFrame, sources: DataFrame, parts: int = 8, most_edges:
             out.append(pd.DataFrame({"src": v, "dst": ids[list(labels)], "dist": list(labels.values())}))
         return pd.concat(out)
 
-    copies = packed.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).cast("long"))
+    copies = packed.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))))
     return dealt.groupBy(F.col("part").cast("long")).cogroup(copies.select("part", "s", "d", "w").groupBy("part")).applyInPandas(run, "src long, dst long, dist long")
 
 
@@ -173,4 +173,4 @@ def depth_first(edges: DataFrame, source: int) -> DataFrame:
                 stack += sorted(nbrs.get(v, []), reverse=True)
         return pd.DataFrame({"id": order, "visit": range(len(order))})
 
-    return edges.select("src", "dst").groupBy(F.lit(0)).applyInPandas(run, "id long, visit long")
+    return edges.select("src", "dst").groupBy(F.lit("all").alias("g")).applyInPandas(run, "id long, visit long")
