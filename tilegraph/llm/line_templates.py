@@ -3,8 +3,8 @@
 Every line is a sequence of tokens; tokens with a digit become a wildcard. The tree has a fixed
 depth: the first level is the number of tokens, the next ones the leading tokens, and a leaf holds
 the lines that agree on those. In a leaf with several different lines, the most frequent token at
-each place makes the leaf's template; lines that agree with it in SIMILAR of the places belong
-to it, the differing places being variable fields. Other lines are templates of their own.
+each place makes the leaf's template; lines that agree with it in SIMILAR of the places behind the
+leading tokens belong to it, the differing places being variable fields. Other lines are templates of their own.
 A template with lines in two documents or more recurs: its lines stay in the document with the
 smallest id and are dropped from the others. Lines of fewer than LEAST_TOKENS tokens stay.
 
@@ -56,7 +56,8 @@ def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
     common = counts.groupBy("leaf", "i").agg(F.max_by("token", F.struct("count", "token")).alias("token"))
     template = common.groupBy("leaf").agg(F.transform(F.sort_array(F.collect_list(F.struct("i", "token"))), lambda x: x["token"]).alias("template"))
     same = F.size(F.filter(F.zip_with("tokens", "template", lambda x, y: x == y), lambda x: x))
-    return variants.join(template, "leaf").filter(same >= SIMILAR * F.size("tokens")).select("leaf", "line")
+    lead = F.least(F.size("tokens"), F.lit(DEPTH))  # equal by the tree alone
+    return variants.join(template, "leaf").filter(same - lead >= SIMILAR * (F.size("tokens") - lead)).select("leaf", "line")
 
 
 def recurring(docs: DataFrame) -> DataFrame:
