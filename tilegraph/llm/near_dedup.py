@@ -7,8 +7,8 @@ groups x groups x 2 x width. Bands that only one set has cannot make a common ke
 before the keys are formed. Texts with equal sets count as one class throughout.
 
 Candidates are verified on full sets, shingled anew from whole texts. Not all pairs of a bucket
-are emitted: first each class is compared with its smallest bucket fellow; then components are
-formed, and in buckets that still hold several components, members outside the largest one are
+are emitted: first each class is compared with its most central bucket fellow (the one whose
+bands most classes share); then components are formed, and in buckets that still hold several components, members outside the largest one are
 taken, PIVOTS at a time, and compared with the members of other components, until every pair of
 a bucket lies in one component or has been compared. So a large group of near copies costs a
 comparison or two for each member, and no link between components that share a bucket is lost.
@@ -109,20 +109,22 @@ def sets_of(docs: DataFrame) -> DataFrame:
 
 
 def buckets_of(classes: DataFrame) -> DataFrame:
-    """Rows (bucket, cid, pivot) of the table keys that several classes share; pivot: the smallest of them.
+    """Rows (bucket, cid, rank, size, pivot) of the table keys that several classes share.
 
-    Of keys with the same members only one is kept.
+    rank orders classes by how many others share their bands, so the text that others were made
+    from comes first; pivot is the first of a bucket. Of keys with the same members one is kept.
     """
-    halves = classes.select("cid", F.posexplode("bands").alias("at", "key")).withColumn("key", F.xxhash64("at", "key")).withColumn("second", F.col("at") >= GROUPS).drop("at")
-    shared = halves.groupBy("key").count().filter("count > 1").select("key")
-    left = halves.join(shared, "key", "left_semi").groupBy("cid").agg(F.collect_list(F.when(~F.col("second"), F.col("key"))).alias("a"), F.collect_list(F.when(F.col("second"), F.col("key"))).alias("b"))
-    keys = left.select("cid", F.explode("a").alias("a"), "b").select("cid", "a", F.explode("b").alias("b")).select("cid", F.xxhash64("a", "b").alias("bucket"))
-    keys = materialise(keys, "keys")
-    told = keys.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min("cid").alias("pivot"), F.sum(F.xxhash64("cid") % (1 << 40)).alias("s"), F.bit_xor(F.xxhash64(F.lit(1), "cid")).alias("x")).filter("n > 1")
-    one = told.groupBy("n", "pivot", "s", "x").agg(F.min("bucket").alias("bucket")).select("bucket", "pivot")
-    out = materialise(keys.join(one, "bucket"), "buckets")
-    drop(keys)
-    return out
+    halves = classes.select("cid", "size", F.posexplode("bands").alias("at", "key")).withColumn("key", F.xxhash64("at", "key")).withColumn("second", F.col("at") >= GROUPS).drop("at")
+    shared = halves.groupBy("key").count().filter("count > 1")
+    both = halves.join(shared, "key").groupBy("cid").agg(F.collect_list(F.when(~F.col("second"), F.col("key"))).alias("a"), F.collect_list(F.when(F.col("second"), F.col("key"))).alias("b"), F.sum("count").alias("weight"), F.first("size").alias("size"))
+    rank = F.shiftleft(F.least("weight", F.lit(1 << 40)), 22) + F.pmod(F.xxhash64("cid"), F.lit(1 << 22))
+    both = materialise(both.filter((F.size("a") > 0) & (F.size("b") > 0)).withColumn("rank", rank), "bands")
+    keys = both.select("cid", "rank", F.explode("a").alias("a"), "b").select("cid", "rank", "a", F.explode("b").alias("b")).select("cid", "rank", F.xxhash64("a", "b").alias("bucket"))
+    told = keys.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.max("rank").alias("top"), F.sum(F.xxhash64("cid") % (1 << 40)).alias("s"), F.bit_xor(F.xxhash64(F.lit(1), "cid")).alias("x")).filter("n > 1")
+    one = told.groupBy("n", "top", "s", "x").agg(F.min("bucket").alias("bucket"))
+    named = both.groupBy("rank").agg(F.min("cid").alias("pivot"))
+    one = one.join(named, F.col("top") == F.col("rank")).select("bucket", "pivot")
+    return materialise(keys.join(one, "bucket").join(both.select("cid", "size"), "cid"), "buckets")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
@@ -133,15 +135,32 @@ def verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     right = salts.join(texts.select(F.col("cid").alias("b"), F.col("text").alias("text_b")), "b").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1))).drop("salts")
 
     def compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        last, other = None, None
+        kept: dict[int, np.ndarray] = {}
+        held = 0
+
+        def set_of(key: int, text: str) -> np.ndarray:
+            nonlocal held
+            found = kept.get(key)
+            if found is None:
+                if held > MANY:
+                    kept.clear()
+                    held = 0
+                found = kept[key] = shingle_set(text, factors)
+                held += len(found)
+            return found
+
         for batch in batches:
             a, b = [], []
             for x, y, tx, ty in zip(batch["a"], batch["b"], batch["text_a"], batch["text_b"]):
-                if last != y:
-                    last, other = y, shingle_set(ty, factors)
-                own = shingle_set(tx, factors)
-                common = len(own) + len(other) - len(np.union1d(own, other))
-                if len(own) and 100 * common >= percent * (len(own) + len(other) - common):
+                own, other = set_of(x, tx), set_of(y, ty)
+                if len(own) > len(other):
+                    own, other = other, own
+                if not len(own):
+                    continue
+                at = np.searchsorted(other, own)
+                at[at == len(other)] = 0
+                common = int((other[at] == own).sum())
+                if 100 * common >= percent * (len(own) + len(other) - common):
                     a.append(x)
                     b.append(y)
             yield pd.DataFrame({"a": a, "b": b}, dtype="int64")
@@ -172,15 +191,20 @@ def components(links: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for each row of docs."""
     rows = materialise(sets_of(docs), "sets")
-    classes = materialise(rows.filter("n_shingles > 0").groupBy("set_hash").agg(F.min("doc_id").alias("cid"), F.first("bands").alias("bands")), "classes")
-    buckets = buckets_of(classes.filter("cid IS NOT NULL").select("cid", "bands"))
+    classes = materialise(rows.filter("n_shingles > 0").groupBy("set_hash").agg(F.min("doc_id").alias("cid"), F.first("bands").alias("bands"), F.first("n_shingles").alias("size")), "classes")
+    buckets = buckets_of(classes.filter("cid IS NOT NULL").select("cid", "bands", "size"))
     plain = docs.select(F.col("doc_id").cast("long").alias("cid"), text_or_empty().alias("text"))
     inside = materialise(buckets.select("cid").distinct(), "inside")
     texts = materialise(join_bounded(plain, inside, ["cid"], "left_semi", 500_000), "texts")
 
-    pairs = materialise(buckets.filter("cid <> pivot").groupBy(F.col("cid").alias("a")).agg(F.min("pivot").alias("b")), "pairs")
+    # first every class with the most central of its pivots
+    top = F.max(F.struct("pivot_rank", "pivot"))
+    ranks = buckets.select(F.col("cid").alias("pivot"), F.col("rank").alias("pivot_rank")).distinct()
+    pairs = buckets.select("cid", "pivot").distinct().filter("cid <> pivot").join(ranks, "pivot").groupBy(F.col("cid").alias("a")).agg(top.alias("x")).select("a", F.col("x.pivot").alias("b"))
+    pairs = materialise(pairs, "pairs")
     links = materialise(verified(pairs, texts, percent), "links")
-    labels, done, rows_left = components(links), pairs, buckets.select("bucket", "cid")
+    done = pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    labels, rows_left = components(links), buckets.select("bucket", "cid", "rank", "size")
     while True:
         at = rows_left.join(labels, "cid", "left").withColumn("label", F.coalesce("label", "cid"))
         several = at.groupBy("bucket").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x < y").select("bucket")
@@ -189,14 +213,15 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
             break
         sizes = at.groupBy("bucket", "label").count()
         largest = sizes.groupBy("bucket").agg(F.max_by("label", F.struct("count", "label")).alias("largest"))
-        rank = F.row_number().over(Window.partitionBy("bucket").orderBy("cid"))
-        chosen = at.join(largest, "bucket").filter("label <> largest").withColumn("rank", rank).filter(F.col("rank") <= PIVOTS).select("bucket", F.col("cid").alias("b"), F.col("label").alias("label_b"))
+        place = F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("rank"), "cid"))
+        chosen = at.join(largest, "bucket").filter("label <> largest").withColumn("place", place).filter(F.col("place") <= PIVOTS).select("bucket", F.col("cid").alias("b"), F.col("label").alias("label_b"), F.col("size").alias("size_b"))
         chosen = materialise(chosen, "pivots")
-        fresh = at.join(chosen, "bucket").filter("label <> label_b").select(F.greatest("cid", "b").alias("a"), F.least("cid", "b").alias("b")).distinct()
+        near = (100 * F.least("size", "size_b") >= percent * F.greatest("size", "size_b")) & (F.col("label") != F.col("label_b"))
+        fresh = at.join(chosen, "bucket").filter(near).select(F.greatest("cid", "b").alias("a"), F.least("cid", "b").alias("b")).distinct()
         fresh = materialise(fresh.join(done, ["a", "b"], "left_anti"), "pairs")
         links = links.unionByName(materialise(verified(fresh, texts, percent), "links"))
         labels, done = components(links), done.unionByName(fresh)
-        rows_left = at.select("bucket", "cid").join(chosen.select("bucket", F.col("b").alias("cid")), ["bucket", "cid"], "left_anti")
+        rows_left = at.drop("label").join(chosen.select("bucket", F.col("b").alias("cid")), ["bucket", "cid"], "left_anti")
     groups = classes.select("set_hash", "cid").join(labels, "cid", "left").select("set_hash", F.coalesce("label", "cid").alias("_component"))
     out = rows.select("doc_id", "n_shingles", "set_hash").join(groups, "set_hash", "left")
     component = F.when(F.col("n_shingles") > 0, F.col("_component")).otherwise(F.col("doc_id"))
