@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from tilegraph.llm import fingerprints, language_id, licenses, line_templates, near_dedup, packing, quality_ranker, quality_rules, sentencepiece_scan, warc
 from tilegraph.llm.common import new_path, table
+from tilegraph.llm.oracles import oracle_sql as oracle_sql
 
 
 def op1_quality_ranker(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -68,7 +69,3 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op9_language_id": op9_language_id,
         "op10_quality_rules": op10_quality_rules,
     }
-
-
-def oracle_sql() -> dict[str, str]:
-    return {}
