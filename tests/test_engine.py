@@ -62,3 +62,10 @@ def test_normalise(spark):
     assert rows(graph.normalise(e), "src", "dst", "w") == [(1, 2, 3), (2, 1, 4)]
     assert rows(graph.normalise(e, directed=False), "src", "dst", "w") == [(1, 2, 3)]
     assert rows(graph.compact_ids(graph.vertices(graph.normalise(e))), "id", "idx") == [(1, 0), (2, 1)]
+
+
+def test_strong_components(spark):
+    e = spark.createDataFrame([(1, 2, 1), (2, 3, 1), (3, 1, 1), (3, 4, 1), (4, 5, 1), (5, 4, 1), (6, 1, 1)], "src long, dst long, w long")
+    expected = [(1, 1), (2, 1), (3, 1), (4, 4), (5, 4), (6, 6)]
+    assert rows(paths.strong_components(e), "id", "component") == expected
+    assert rows(paths.strong_components(e, 0), "id", "component") == expected

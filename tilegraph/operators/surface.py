@@ -23,11 +23,11 @@ QUERIES: dict[str, tuple[str, str, str | None]] = {
     "link_asof": ("", "SELECT event_id, user_id, last_value(CASE WHEN event_type = 'click' THEN event_id END, true) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_click FROM events", "SELECT event_id, user_id, last_value(CASE WHEN event_type = 'click' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_click FROM events"),
     "cosupply_edges": ("c", "SELECT src, dst, w FROM c", None),
     "min_plus_square": ("e", "SELECT x.src, y.dst, min(x.w + y.w) AS w FROM e x JOIN e y ON x.dst = y.src GROUP BY x.src, y.dst", None),
-    "lateral_top": ("e", "SELECT n_nationkey AS id, t.dst, t.w FROM nation, LATERAL (SELECT dst, w FROM e WHERE src = n_nationkey ORDER BY w, dst LIMIT 3) t", None),
+    "lateral_top": ("e", "SELECT v.id, t.dst, t.w FROM (SELECT CAST(n_nationkey AS BIGINT) AS id FROM nation) v, LATERAL (SELECT dst, w FROM e WHERE e.src = v.id ORDER BY w, dst LIMIT 3) t", None),
     "degree_stats": ("u", "SELECT src, count(*) AS deg, sum(w) AS w_sum, min(w) AS w_min, max(w) AS w_max FROM u GROUP BY src", "SELECT src, count(*) AS deg, sum(w)::BIGINT AS w_sum, min(w) AS w_min, max(w) AS w_max FROM u GROUP BY src"),
     "cheapest_edge": ("u", "SELECT src, min_by(dst, w * 100000 + dst) AS dst, min(w) AS w FROM u GROUP BY src", None),
     "vertex_counts": ("b", "SELECT count(DISTINCT l) AS left_n, count(DISTINCT r) AS right_n, count(*) FILTER (WHERE l % 2 = 0) AS even_edges FROM b", None),
-    "weight_stats": ("c", "SELECT floor(avg(w) * 1000) AS mean, floor(stddev_samp(w) * 1000) AS deviation, floor(corr(w, src) * 1000) AS with_src FROM c", None),
+    "weight_stats": ("c", "SELECT floor(avg(w) * 1000) AS mean, floor(stddev_samp(w) * 1000) AS deviation, floor(corr(w, src) * 1000) AS with_src FROM c", "SELECT floor(avg(w) * 1000)::BIGINT AS mean, floor(stddev_samp(w) * 1000)::BIGINT AS deviation, floor(corr(w, src) * 1000)::BIGINT AS with_src FROM c"),
     "neighbour_mask": ("e", "SELECT src, bit_or(shiftleft(1L, CAST(dst AS INT))) AS mask FROM e GROUP BY src", "SELECT src, bit_or(1::BIGINT << dst::INT) AS mask FROM e GROUP BY src"),
     "edge_grouping_sets": ("e", "SELECT src, dst, count(*) AS n, grouping_id(src, dst) AS level FROM e GROUP BY GROUPING SETS ((src), (dst), ())", "SELECT src, dst, count(*) AS n, grouping_id(src, dst)::BIGINT AS level FROM e GROUP BY GROUPING SETS ((src), (dst), ())"),
     "edge_cube": ("e", "SELECT src % 5 AS a, dst % 5 AS b, sum(w) AS w FROM e GROUP BY CUBE (src % 5, dst % 5)", "SELECT src % 5 AS a, dst % 5 AS b, sum(w)::BIGINT AS w FROM e GROUP BY CUBE (src % 5, dst % 5)"),
@@ -55,7 +55,7 @@ QUERIES: dict[str, tuple[str, str, str | None]] = {
     "props_k": ("", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k FROM events", "SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k FROM events"),
     "reach_recursive": ("e", "WITH RECURSIVE r(v, hop) AS (SELECT 0L, 0 UNION ALL SELECT e.dst, hop + 1 FROM r JOIN e ON e.src = v WHERE hop < 2) SELECT DISTINCT v FROM r", "SELECT DISTINCT v FROM (SELECT 0::BIGINT AS v UNION SELECT dst FROM e WHERE src = 0 UNION SELECT y.dst FROM e x JOIN e y ON x.dst = y.src WHERE x.src = 0)"),
     "graph_density": ("u", "SELECT n, m, floor(m * 1000000 / (n * (n - 1))) AS density_ppm FROM (SELECT count(*) AS n FROM (SELECT src FROM u UNION SELECT dst FROM u)) CROSS JOIN (SELECT count(*) AS m FROM u)", "SELECT n, m, floor(m * 1000000 / (n * (n - 1)))::BIGINT AS density_ppm FROM (SELECT count(*) AS n FROM (SELECT src FROM u UNION SELECT dst FROM u)) CROSS JOIN (SELECT count(*) AS m FROM u)"),
-    "win_tumbling": ("", "SELECT CAST(unix_seconds(window.start) AS BIGINT) AS start_s, event_type, count(*) AS n FROM events GROUP BY window(ts, '6 hours'), event_type", "SELECT (epoch(ts)::BIGINT // 21600) * 21600 AS start_s, event_type, count(*) AS n FROM events GROUP BY 1, 2"),
-    "win_sliding": ("", "SELECT CAST(unix_seconds(window.start) AS BIGINT) AS start_s, count(*) AS n FROM events GROUP BY window(ts, '6 hours', '3 hours')", "SELECT (epoch(ts)::BIGINT // 10800) * 10800 - k * 10800 AS start_s, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1"),
-    "win_session": ("", "SELECT user_id, CAST(unix_seconds(session_window.start) AS BIGINT) AS start_s, count(*) AS n FROM events GROUP BY user_id, session_window(ts, '2 hours')", "SELECT user_id, min(epoch(ts))::BIGINT AS start_s, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM (SELECT *, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 2 HOURS THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, session"),
+    "win_tumbling": ("", "SELECT timestampdiff(SECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', window.start) AS start_s, event_type, count(*) AS n FROM events GROUP BY window(ts, '6 hours'), event_type", "SELECT (epoch(ts)::BIGINT // 21600) * 21600 AS start_s, event_type, count(*) AS n FROM events GROUP BY 1, 2"),
+    "win_sliding": ("", "SELECT timestampdiff(SECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', window.start) AS start_s, count(*) AS n FROM events GROUP BY window(ts, '6 hours', '3 hours')", "SELECT (epoch(ts)::BIGINT // 10800) * 10800 - k * 10800 AS start_s, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1"),
+    "win_session": ("", "SELECT user_id, timestampdiff(SECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', session_window.start) AS start_s, count(*) AS n FROM events GROUP BY user_id, session_window(ts, '2 hours')", "SELECT user_id, floor(min(epoch(ts)))::BIGINT AS start_s, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM (SELECT *, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 2 HOURS THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, session"),
 }

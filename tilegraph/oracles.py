@@ -41,7 +41,7 @@ def thinned(graph: str, percent: int) -> str:
 
 def spanning(select: str, levels: int = 7) -> str:
     ranked = "rk AS MATERIALIZED (SELECT src, dst, w, row_number() OVER (ORDER BY w, src, dst) AS rank FROM c)"
-    base = "SELECT src AS s, dst AS t, rank AS d FROM rk UNION ALL SELECT dst, src, rank FROM rk"
+    base = "SELECT src AS s, dst AS t, rank AS d FROM rk UNION ALL SELECT dst, src, rank FROM rk UNION ALL SELECT id, id, 0 FROM (SELECT src AS id FROM rk UNION SELECT dst FROM rk)"
     return with_graphs("c", "").rstrip() + f", {ranked}, {chain(levels, 'greatest(a.d, b.d)', base)} {select.format(last=f'd{levels}')}"
 
 

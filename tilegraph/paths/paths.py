@@ -138,19 +138,65 @@ def recover(dist: DataFrame, edges: DataFrame, source: int, target: int) -> list
     return path[::-1]
 
 
-def strong_components(edges: DataFrame) -> DataFrame:
+def _strong_local(group: pd.DataFrame) -> pd.DataFrame:
+    """Two depth-first passes: finishing order, then trees of the reversed graph."""
+    there: dict[int, list[int]] = {}
+    back: dict[int, list[int]] = {}
+    for s, d in zip(group["src"].tolist(), group["dst"].tolist()):
+        there.setdefault(s, []).append(d)
+        back.setdefault(d, []).append(s)
+    order, seen = [], set()
+    for root in sorted({*there, *back}):
+        stack = [(root, iter(there.get(root, ())))] if root not in seen else []
+        seen.add(root)
+        while stack:
+            v, rest = stack[-1]
+            u = next((x for x in rest if x not in seen), None)
+            if u is None:
+                order.append(v)
+                stack.pop()
+            else:
+                seen.add(u)
+                stack.append((u, iter(there.get(u, ()))))
+    component: dict[int, int] = {}
+    for root in reversed(order):
+        if root in component:
+            continue
+        found, todo = [], [root]
+        component[root] = root
+        while todo:
+            v = todo.pop()
+            found.append(v)
+            for u in back.get(v, ()):
+                if u not in component:
+                    component[u] = root
+                    todo.append(u)
+        least = min(found)
+        component.update(dict.fromkeys(found, least))
+    return pd.DataFrame({"id": list(component), "component": list(component.values())})
+
+
+def strong_components(edges: DataFrame, local_edges: int = 5_000_000) -> DataFrame:
     """(id, component): vertices that reach each other; component is the smallest id.
 
-    Each round takes the smallest vertex left as pivot, and what it reaches both ways.
+    Up to local_edges edges in one task. Beyond, vertices without a way in or out are taken off in
+    rounds, then the smallest vertex left is the pivot, and what it reaches both ways its component.
     """
-    spark = edges.sparkSession
-    left = materialise(edges.select(F.col("src").alias("id")).union(edges.select("dst")).distinct(), "ids")
-    out = spark.createDataFrame([], "id long, component long")
-    e = edges.select("src", "dst", F.lit(1).cast("long").alias("w"))
-    while (v := left.agg(F.min("id")).first()[0]) is not None:
-        inside = e.join(left.select(F.col("id").alias("src")), "src", "left_semi").join(left.select(F.col("id").alias("dst")), "dst", "left_semi")
-        there = bellman_ford(inside, v).select("id")
-        back = bellman_ford(inside.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w"), v).select("id")
+    e = materialise(edges.select("src", "dst"), "edges")
+    if e.count() <= local_edges:
+        return e.groupBy(F.lit("all").alias("g")).applyInPandas(_strong_local, "id long, component long")
+    left = materialise(e.select(F.col("src").alias("id")).union(e.select("dst")).distinct(), "ids")
+    out = e.sparkSession.createDataFrame([], "id long, component long")
+    while not left.isEmpty():
+        e = materialise(e.join(left.select(F.col("id").alias("src")), "src", "left_semi").join(left.select(F.col("id").alias("dst")), "dst", "left_semi"), "edges")
+        core = materialise(e.select(F.col("src").alias("id")).distinct().join(e.select(F.col("dst").alias("id")).distinct(), "id"), "core")
+        alone = left.join(core, "id", "left_anti").select("id", F.col("id").alias("component"))
+        if not alone.isEmpty():
+            out, left = out.unionByName(materialise(alone, "alone")), core
+            continue
+        v, w = core.agg(F.min("id")).first()[0], F.lit(1).cast("long").alias("w")
+        there = bellman_ford(e.select("src", "dst", w), v).select("id")
+        back = bellman_ford(e.select(F.col("dst").alias("src"), F.col("src").alias("dst"), w), v).select("id")
         found = materialise(there.join(back, "id").select("id", F.lit(v).cast("long").alias("component")), "component")
         out = out.unionByName(found)
         left = materialise(left.join(found, "id", "left_anti"), "ids")
