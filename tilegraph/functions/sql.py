@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
@@ -11,12 +12,12 @@ from pyspark.sql.functions import pandas_udf, udtf
 from tilegraph.apsp.kernels import quadrant_calls, tiled_calls, waves
 
 
-@pandas_udf("long")
 def morton_code(row: pd.Series, column: pd.Series) -> pd.Series:
-    r, c, out = row.astype("int64"), column.astype("int64"), 0
+    r, c = row.to_numpy(np.int64), column.to_numpy(np.int64)
+    out = np.zeros(len(r), dtype=np.int64)
     for k in range(16):
-        out = out + (((r >> k) & 1) << (2 * k + 1)) + (((c >> k) & 1) << (2 * k))
-    return out
+        out += (((r >> k) & 1) << (2 * k + 1)) + (((c >> k) & 1) << (2 * k))
+    return pd.Series(out)
 
 
 @udtf(returnType="seq int, step int, phase string, ar int, ac int, lr int, lc int, rr int, rc int")
@@ -35,7 +36,7 @@ class QuadrantCalls:
 
 
 def register(spark: SparkSession) -> None:
-    spark.udf.register("morton_code", morton_code)
+    spark.udf.register("morton_code", pandas_udf(morton_code, "long"))
     spark.udtf.register("tiled_calls", TiledCalls)
     spark.udtf.register("quadrant_calls", QuadrantCalls)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION block_size(size BIGINT, assoc INT, elem INT) RETURNS BIGINT RETURN CAST(floor(sqrt(floor(size * least(assoc, 4) / 4) / (3 * elem))) AS BIGINT)")

@@ -15,7 +15,7 @@ EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, valu
 
 def source(spark: SparkSession, folder: str) -> DataFrame:
     """Event files of a folder as a stream."""
-    return spark.readStream.schema(EVENTS).parquet(folder)
+    return spark.readStream.schema(EVENTS).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def links(events: DataFrame, vertices: int) -> DataFrame:
