@@ -18,6 +18,7 @@ id stays null. Empty table: no sequences. Other columns are not read.
 
 from __future__ import annotations
 
+import gc
 import os
 import re
 import sys
@@ -94,6 +95,13 @@ class WordTokens:
             self.cache[w] = parts[core] + parts[marks] if marks else parts[core]
 
     def batch(self, texts: list[str]) -> list[bytes]:
+        gc.disable()  # nothing below makes cycles, and the caches are long to walk
+        try:
+            return self._batch(texts)
+        finally:
+            gc.enable()
+
+    def _batch(self, texts: list[str]) -> list[bytes]:
         out: list[bytes] = []
         known = self.cache
         for a in range(0, len(texts), 64):
