@@ -40,10 +40,9 @@ def plain_lines(docs: DataFrame) -> DataFrame:
 
 
 def hashed(lines: DataFrame) -> DataFrame:
-    """Adds tokens, and leaf and line (hashes), to rows with _line; lines of too few tokens go."""
+    """Adds tokens, _n (how many), and leaf and line (hashes), to rows with _line."""
     rows = lines.withColumn("tokens", tokens_of(F.col("_line"))).drop("_line")
-    rows = rows.withColumns({"_n": F.size("tokens"), "leaf": F.xxhash64(F.size("tokens"), F.slice("tokens", 1, DEPTH)), "line": F.xxhash64(F.lit(11), "tokens")})
-    return rows.filter(F.col("_n") >= LEAST_TOKENS).drop("_n")
+    return rows.withColumns({"_n": F.size("tokens"), "leaf": F.xxhash64(F.size("tokens"), F.slice("tokens", 1, DEPTH)), "line": F.xxhash64(F.lit(11), "tokens")})
 
 
 def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
@@ -62,7 +61,7 @@ def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
 
 def recurring(docs: DataFrame) -> DataFrame:
     """Rows (_id, _at) of the lines to drop."""
-    lines = materialise(hashed(plain_lines(docs)).drop("tokens"), "lines")
+    lines = materialise(hashed(plain_lines(docs)).drop("tokens"), "lines").filter(F.col("_n") >= LEAST_TOKENS)  # behind the table, or tokens would be made twice
     seen = materialise(lines.groupBy("leaf", "line").agg(F.min("_id").alias("first"), F.max("_id").alias("last"), F.min_by("_at", "_id").alias("at")), "seen")
     own = merged(docs, seen).withColumn("general", F.lit(True))
     known = seen.join(own, ["leaf", "line"], "left").withColumn("template", F.when(F.col("general"), F.col("leaf")).otherwise(F.col("line"))).withColumn("general", F.coalesce("general", F.lit(False)))
