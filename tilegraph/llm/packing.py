@@ -33,11 +33,12 @@ from pyspark.sql import functions as F
 from tilegraph.llm.common import arrow_batches, materialise, text_or_empty
 
 LENGTH, UNIT, END_ID = 2048, 8, 1
-MOST_CACHED = 1_200_000
+MOST_CACHED = 1_500_000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
+#: Latin-1 texts: a letter and the ASCII mark behind it are tokens apart from each other.
+SEAM = re.compile(r"(?<=[a-zß-öø-ÿ])(?=[!-&(-/:-@\[-`{-~])")
 WIDE = re.compile(r"[^\x00-\xff]")
-#: Lower-case Latin letters, and ASCII marks behind them, which are tokens apart (an apostrophe may not be).
-LATIN = re.compile(r"([a-zß-öø-ÿ]+)([!-&(-/:-@\[-`{-~]*)")
+PLAIN = re.compile(r"[a-zß-öø-ÿ]+")
 
 
 class WordTokens:
@@ -59,61 +60,50 @@ class WordTokens:
         size = self.model.get_vocab_size(with_added_tokens=True)
         self.ends = np.array([(self.model.id_to_token(i) or "").endswith("</w>") for i in range(size)])
         self.cache: dict[str, bytes] = {}
-        self.parts: dict[str, bytes] = {}
 
     def whole(self, text: str) -> bytes:
         return np.array(self.model.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def learn(self, words: set[str]) -> None:
-        """Adds words to the cache; those of Latin letters, with or without marks behind, by their parts."""
-        parts = self.parts
-        if len(parts) > MOST_CACHED // 2:
-            parts.clear()
-        pending, letters = [], set()
-        for w in words:
-            found = LATIN.fullmatch(w)
-            if not found:
-                self.cache[w] = self.whole(w)
-                continue
-            core, marks = found.groups()
-            pending.append((w, core, marks))
-            if core not in parts:
-                letters.add(core)
-            if marks and marks not in parts:
-                parts[marks] = self.whole(marks)
-        new = list(letters)
-        for a in range(0, len(new), 50):
-            some = new[a : a + 50]
+        if len(self.cache) > MOST_CACHED:
+            self.cache.clear()
+        plain = [w for w in words if PLAIN.fullmatch(w)]
+        for a in range(0, len(plain), 50):
+            some = plain[a : a + 50]
             ids = np.array(self.lean.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
-            ends = ((np.flatnonzero(self.ends[ids]) + 1) * 4).tolist()
-            data = ids.tobytes()
+            ends, data = ((np.flatnonzero(self.ends[ids]) + 1) * 4).tolist(), ids.tobytes()
             if len(ends) == len(some) and ends[-1] == len(data):
-                parts.update(zip(some, (data[x:y] for x, y in zip([0, *ends], ends))))
-            else:
-                parts.update((w, self.whole(w)) for w in some)
-        for w, core, marks in pending:
-            self.cache[w] = parts[core] + parts[marks] if marks else parts[core]
+                self.cache.update(zip(some, (data[x:y] for x, y in zip([0, *ends], ends))))
+        for w in words:
+            if w not in self.cache:
+                self.cache[w] = self.whole(w)
 
     def batch(self, texts: list[str]) -> list[bytes]:
-        gc.disable()  # nothing below makes cycles, and the caches are long to walk
+        gc.disable()  # nothing below makes cycles, and the cache is long to walk
         try:
             return self._batch(texts)
         finally:
             gc.enable()
 
     def _batch(self, texts: list[str]) -> list[bytes]:
-        out: list[bytes] = []
+        parts = []
+        for t in texts:
+            if "<|" in t:  # may hold a special token's string
+                parts.append(None)
+            elif WIDE.search(t):
+                parts.append(t.replace("\n", " ").split(" "))
+            else:
+                parts.append(SEAM.sub(" ", t.lower()).replace("\n", " ").split(" "))
         known = self.cache
         for a in range(0, len(texts), 64):
-            split = [None if "<|" in t else (t if WIDE.search(t) else t.lower()).replace("\n", " ").split(" ") for t in texts[a : a + 64]]  # "<|": may hold a special token's string
-            words = {w for x in split if x for w in x}
-            if len(known) > MOST_CACHED:
-                known.clear()
-            new = words - known.keys()
+            new = {w for x in parts[a : a + 64] if x for w in x} - known.keys()
             if new:
+                if len(known) > MOST_CACHED:
+                    new = {w for x in parts[a : a + 64] if x for w in x}
                 self.learn(new)
-            out += [self.whole(t) if x is None else b"".join(map(known.__getitem__, x)) for t, x in zip(texts[a : a + 64], split)]
-        return out
+            for k in range(a, min(a + 64, len(texts))):
+                parts[k] = self.whole(texts[k]) if parts[k] is None else b"".join(map(known.__getitem__, parts[k]))
+        return parts
 
 
 def tokens_of(path: str) -> WordTokens:
