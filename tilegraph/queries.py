@@ -24,7 +24,7 @@ from tilegraph.sources.tables import TABLES, load
 
 Query = Callable[[SparkSession, str], DataFrame]
 NATIONS = 25
-GRAPHS = {"e": sources.nation_trade, "c": sources.cosupply, "u": sources.user_transition, "b": lambda s, d: sources.customer_part(s, d, 49), "k": sources.supplier_brand_small}
+GRAPHS = {"e": sources.nation_trade, "c": sources.cosupply, "u": sources.user_transition, "b": lambda s, d: sources.customer_part(s, d, 49), "k": sources.supplier_brand_small, "f": sources.customer_part}
 
 
 def apsp(how: str, b: int, **more) -> Query:
@@ -98,9 +98,11 @@ def mst(how: Callable, **more) -> Query:
     return lambda spark, d: how(materialise(sources.cosupply(spark, d), "supply"), **more)
 
 
-def matched(make: Callable[[DataFrame], DataFrame]) -> Query:
+def matched(make: Callable[[DataFrame], DataFrame], name: str = "k") -> Query:
+    """Sizes of a graph's sides and of a matching: "f" is whole, "k" small enough for SQL to count every subset of a side."""
+
     def run(spark: SparkSession, d: str) -> DataFrame:
-        e = materialise(sources.supplier_brand_small(spark, d), "bipartite")
+        e = materialise(GRAPHS[name](spark, d), "bipartite")
         size = make(e).agg(F.count(F.lit(1)).alias("matched"))
         return e.agg(F.count_distinct("l").alias("left_n"), F.count_distinct("r").alias("right_n"), F.count(F.lit(1)).alias("edges")).crossJoin(size)
 
@@ -333,7 +335,11 @@ def queries() -> dict[str, Query]:
         "matching_array": matched(match.whole),
         "matching_two_stage": matched(lambda e: match.two_stage(match.pairing(e))),
         "matching_layered": matched(match.layered),
-        "matching_greedy": matched(match.greedy),
+        "matching_baseline_whole": matched(lambda e: match.whole(e, linked=True), "f"),
+        "matching_array_whole": matched(match.whole, "f"),
+        "matching_two_stage_whole": matched(lambda e: match.two_stage(match.pairing(e)), "f"),
+        "matching_layered_whole": matched(match.layered, "f"),
+        "matching_greedy": matched(match.greedy, "f"),
         "matching_local_size": lambda s, d: match.local_stage(match.pairing(materialise(GRAPHS["b"](s, d), "bipartite"))).agg(F.count(F.lit(1)).alias("matched")),
         "matching_cover": lambda s, d: (lambda e: match.cover(e, materialise(match.whole(e), "matching")).groupBy("side").count())(materialise(GRAPHS["b"](s, d), "bipartite")),
         "partition_pairing": lambda s, d: match.pair_counts(GRAPHS["b"](s, d)),
