@@ -13,6 +13,7 @@ GRAPHS = {
     "u": """SELECT user_id AS src, nxt AS dst, min(floor(value * 100 + 0.5)::BIGINT) AS w
         FROM (SELECT user_id, value, lead(user_id) OVER (ORDER BY ts, event_id) AS nxt FROM events) WHERE nxt IS NOT NULL AND nxt <> user_id GROUP BY 1, 2""",
     "b": """SELECT DISTINCT o_custkey AS l, l_partkey AS r FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_quantity >= 49""",
+    "f": """SELECT DISTINCT o_custkey AS l, l_partkey AS r FROM lineitem JOIN orders ON l_orderkey = o_orderkey""",
     "k": """SELECT DISTINCT l_suppkey AS l, dense_rank() OVER (ORDER BY concat_ws('/', p_brand, p_type)) AS r
         FROM lineitem JOIN part ON l_partkey = p_partkey WHERE l_suppkey < 14 AND l_quantity >= 50 AND l_discount >= 0.09""",
 }

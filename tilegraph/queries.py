@@ -54,8 +54,8 @@ def apsp_choice(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-def reachability(spark: SparkSession, d: str) -> DataFrame:
-    e = materialise(sources.nation_trade(spark, d).filter("w < 150000").select("src", "dst", F.lit(0).cast("long").alias("w")), "links")
+def reachability(spark: SparkSession, d: str, only: str = "true") -> DataFrame:
+    e = materialise(sources.nation_trade(spark, d).filter(only).select("src", "dst", F.lit(0).cast("long").alias("w")), "links")
     return closure.close(e, NATIONS, 8, "tiled", semiring=kernels.OR_AND).select("src", "dst")
 
 
@@ -80,18 +80,18 @@ def sssp_parents(spark: SparkSession, d: str) -> DataFrame:
     return paths.parents(e, materialise(paths.single_source(e, 0), "dist"))
 
 
-def sssp_multi(spark: SparkSession, d: str) -> DataFrame:
+def sssp_multi(spark: SparkSession, d: str, only: str = "true") -> DataFrame:
     e = materialise(sources.user_transition(spark, d), "moves")
-    return paths.all_pairs(e, graph.vertices(e).filter("id < 10"))
+    return paths.all_pairs(e, graph.vertices(e).filter(only))
 
 
-def scc_sizes(spark: SparkSession, d: str) -> DataFrame:
-    e = materialise(sources.user_transition(spark, d).filter("w % 40 = 0"), "moves")
+def scc_sizes(spark: SparkSession, d: str, only: str = "true") -> DataFrame:
+    e = materialise(sources.user_transition(spark, d).filter(only), "moves")
     return paths.strong_components(e).groupBy("component").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("components"))
 
 
-def bfs_levels(spark: SparkSession, d: str) -> DataFrame:
-    return paths.levels(materialise(sources.user_transition(spark, d).filter("w % 10 = 0 OR src = 0"), "moves"), 0)
+def bfs_levels(spark: SparkSession, d: str, only: str = "true") -> DataFrame:
+    return paths.levels(materialise(sources.user_transition(spark, d).filter(only), "moves"), 0)
 
 
 def mst(how: Callable, **more) -> Query:
@@ -287,8 +287,8 @@ def direct_mapped(spark: SparkSession, d: str) -> DataFrame:
     return cachesim.direct_mapped(trace, 4096, 64)
 
 
-def internal_edges(spark: SparkSession, d: str) -> DataFrame:
-    return match.pairing_sizes(materialise(GRAPHS["b"](spark, d), "bipartite")).select(F.col("pairing").cast("long").alias("pairing"), "internal")
+def internal_edges(spark: SparkSession, d: str, name: str = "f") -> DataFrame:
+    return match.pairing_sizes(materialise(GRAPHS[name](spark, d), "bipartite")).select(F.col("pairing").cast("long").alias("pairing"), "internal")
 
 
 def app_reachability(spark: SparkSession, d: str) -> DataFrame:
@@ -311,7 +311,8 @@ def queries() -> dict[str, Query]:
         "apsp_by_sources": by_sources,
         "apsp_layout_agree": layout_agree,
         "apsp_choice": apsp_choice,
-        "reachability": reachability,
+        "reachability": partial(reachability, only="w < 150000"),
+        "reachability_whole": reachability,
         "bottleneck_paths": bottleneck,
         "sssp_local": sssp(paths.single_source),
         "sssp_linked": sssp(paths.single_source, kind="linked"),
@@ -320,17 +321,20 @@ def queries() -> dict[str, Query]:
         "sssp_scan_queue": sssp(paths.single_source, queue="scan"),
         "sssp_bucketed": sssp(paths.bucketed, width=50),
         "sssp_bellman_ford": sssp(paths.bellman_ford),
-        "sssp_multi": sssp_multi,
+        "sssp_multi": partial(sssp_multi, only="id < 10"),
+        "sssp_multi_whole": sssp_multi,
         "sssp_parents": sssp_parents,
-        "bfs_levels": bfs_levels,
-        "scc_sizes": scc_sizes,
+        "bfs_levels": partial(bfs_levels, only="w % 10 = 0 OR src = 0"),
+        "bfs_levels_whole": bfs_levels,
+        "scc_sizes": partial(scc_sizes, only="w % 40 = 0"),
+        "scc_sizes_whole": scc_sizes,
         "dfs_order": lambda s, d: paths.depth_first(sources.user_transition(s, d), 0),
         "mst_prim": mst(trees.prim),
         "mst_prim_linked": mst(trees.prim, kind="linked"),
         "mst_prim_matrix": mst(trees.prim, kind="matrix"),
         "mst_boruvka": mst(trees.boruvka),
         "mst_partitioned": mst(trees.partitioned),
-        "msf_weight_by_component": lambda s, d: trees.forest_by_component(materialise(sources.cosupply(s, d).filter("src % 10 = dst % 10"), "supply")),
+        "msf_weight_by_component": lambda s, d: trees.forest_by_component(materialise(sources.cosupply(s, d), "supply")),
         "matching_baseline": matched(lambda e: match.whole(e, linked=True)),
         "matching_array": matched(match.whole),
         "matching_two_stage": matched(lambda e: match.two_stage(match.pairing(e))),
@@ -340,10 +344,12 @@ def queries() -> dict[str, Query]:
         "matching_two_stage_whole": matched(lambda e: match.two_stage(match.pairing(e)), "f"),
         "matching_layered_whole": matched(match.layered, "f"),
         "matching_greedy": matched(match.greedy, "f"),
-        "matching_local_size": lambda s, d: match.local_stage(match.pairing(materialise(GRAPHS["b"](s, d), "bipartite"))).agg(F.count(F.lit(1)).alias("matched")),
-        "matching_cover": lambda s, d: (lambda e: match.cover(e, materialise(match.whole(e), "matching")).groupBy("side").count())(materialise(GRAPHS["b"](s, d), "bipartite")),
+        "matching_local_size": lambda s, d: match.local_stage(match.pairing(materialise(GRAPHS["f"](s, d), "bipartite"))).agg(F.count(F.lit(1)).alias("matched")),
+        "matching_cover": lambda s, d: (lambda e: match.cover(e, materialise(match.whole(e), "matching")).groupBy("side").count())(materialise(GRAPHS["f"](s, d), "bipartite")),
         "partition_pairing": lambda s, d: match.pair_counts(GRAPHS["b"](s, d)),
-        "internal_edges": internal_edges,
+        "partition_pairing_whole": lambda s, d: match.pair_counts(GRAPHS["f"](s, d)),
+        "internal_edges": partial(internal_edges, name="b"),
+        "internal_edges_whole": internal_edges,
         "repr_matrix": repr_matrix,
         "repr_adjacency": repr_adjacency,
         "repr_edge_rows": lambda s, d: layouts.edge_rows(sources.nation_trade(s, d)),
@@ -383,6 +389,7 @@ def oracle_sql() -> dict[str, str]:
     tree = o.spanning(o.TREE_EDGES)
     quarter = lambda c: f"(((({c}::HUGEINT * 2654435761) >> 7) % 4)::BIGINT)"
     quarters = f"q AS (SELECT {quarter('l')} AS ql, {quarter('r')} AS qr FROM b)"
+    every = quarters.replace("FROM b)", "FROM f)")
     out = {k: trade for k in ("apsp_tiled", "apsp_two_level", "apsp_rowwise", "apsp_relational", "apsp_quadrant_full", "apsp_quadrant_tuned", "apsp_quadrant_waves", "apsp_by_sources")}
     out |= {k: user for k in ("sssp_local", "sssp_linked", "sssp_matrix", "sssp_indexed_heap", "sssp_scan_queue", "sssp_bucketed", "sssp_bellman_ford")}
     out |= {k: tree for k in ("mst_prim", "mst_prim_linked", "mst_prim_matrix", "mst_boruvka", "mst_partitioned")}
@@ -398,6 +405,12 @@ def oracle_sql() -> dict[str, str]:
         "scc_sizes": o.with_graphs("u", "").rstrip() + f", g AS MATERIALIZED (SELECT src, dst, 1 AS w FROM u WHERE w % 40 = 0), {o.chain(8)} SELECT n AS size, count(*) AS components FROM (SELECT c, count(*) AS n FROM (SELECT a.s, min(a.t) AS c FROM d8 a JOIN d8 b ON a.s = b.t AND a.t = b.s GROUP BY a.s) GROUP BY c) GROUP BY n",
         "partition_pairing": o.with_graphs("b", "").rstrip() + f", {quarters} SELECT least(ql, qr)::INTEGER AS part_a, greatest(ql, qr)::INTEGER AS part_b, count(*) AS edges FROM q GROUP BY 1, 2",
         "internal_edges": o.with_graphs("b", "").rstrip() + f", {quarters}, p AS (SELECT unnest([0, 1, 2]) AS pairing, unnest([1, 2, 3]) AS mate) SELECT pairing::BIGINT AS pairing, count(*) FILTER (WHERE ((ql IN (0, mate)) = (qr IN (0, mate)))) AS internal FROM q, p GROUP BY 1",
+        "reachability_whole": o.closure("e", 5, "SELECT s AS src, t AS dst FROM {last}"),
+        "sssp_multi_whole": o.closure("u", 8, "SELECT s AS src, t AS dst, d AS dist FROM {last}"),
+        "bfs_levels_whole": o.with_graphs("u", "").rstrip() + f", g AS MATERIALIZED (SELECT src, dst, 1 AS w FROM u), {o.chain(8)} SELECT t AS id, d AS level FROM d8 WHERE s = 0",
+        "scc_sizes_whole": o.with_graphs("u", "").rstrip() + f", g AS MATERIALIZED (SELECT src, dst, 1 AS w FROM u), {o.chain(8)} SELECT n AS size, count(*) AS components FROM (SELECT c, count(*) AS n FROM (SELECT a.s, min(a.t) AS c FROM d8 a JOIN d8 b ON a.s = b.t AND a.t = b.s GROUP BY a.s) GROUP BY c) GROUP BY n",
+        "partition_pairing_whole": o.with_graphs("f", "").rstrip() + f", {every} SELECT least(ql, qr)::INTEGER AS part_a, greatest(ql, qr)::INTEGER AS part_b, count(*) AS edges FROM q GROUP BY 1, 2",
+        "internal_edges_whole": o.with_graphs("f", "").rstrip() + f", {every}, p AS (SELECT unnest([0, 1, 2]) AS pairing, unnest([1, 2, 3]) AS mate) SELECT pairing::BIGINT AS pairing, count(*) FILTER (WHERE ((ql IN (0, mate)) = (qr IN (0, mate)))) AS internal FROM q, p GROUP BY 1",
         "repr_matrix": o.with_graphs("e", "SELECT src, 25 AS cells, count(*)::INTEGER AS deg FROM e GROUP BY src"),
         "repr_adjacency": o.with_graphs("u", "SELECT src, count(*)::INTEGER AS deg, sum(w)::BIGINT AS w_sum, min(dst) AS dst_min FROM u GROUP BY src"),
         "repr_edge_rows": o.with_graphs("e", "SELECT src, dst, w FROM e"),
