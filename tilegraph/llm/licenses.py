@@ -1,10 +1,12 @@
 """Licence scan by a positional index of rare tokens.
 
-The index holds, for each word of the licence texts below that isn't a stop word, its postings
-(text, place in it). A file's licence words are ranked by inverse document frequency, counted
-over all documents; the highest are looked up, and every hit votes for the place where the
-licence text would begin (place in the file less place in the text). Places with two votes are
-held against the whole licence text, and a label also needs its key phrase to stand in the file.
+The index holds, for the rarest words of each licence text below, their postings (text, place in
+it); rarity is the inverse document frequency, counted over all documents. A text that is covered
+by LEAST_COVER may differ in some places; the index has two places more of each text, so at least
+two of them agree wherever it stands, whatever else the file holds. Every occurrence of an indexed
+word in a file votes for the place where the licence text would begin (place in the file less
+place in the text). Places with two votes are held against the whole licence text, and a label
+also needs its key phrase to stand in the file.
 
 All steps of one file stay in its row, in array functions; only the document frequencies of
 the fixed vocabulary are shuffled (one row for each word and task). Files without any of the
@@ -46,8 +48,7 @@ STOP_WORDS = {"a", "and", "any", "are", "by", "in", "into", "is", "of", "or", "t
 #: Each key phrase, and each base phrase, holds one of these.
 ANCHORS = ("license", "apache", "gnu", "hereby", "mozilla", "commons", "redistribution", "unencumbered")
 
-LOOKUPS = 8
-LEAST_COVER = 0.7
+LEAST_COVER, LEAST_VOTES = 0.7, 2
 
 
 def vocabulary() -> list[str]:
@@ -73,6 +74,14 @@ def inverse_frequencies(docs: DataFrame) -> dict[str, float]:
     return {w: math.log((n + 1) / (counts.get(w, 0) + 1)) for w in vocabulary()}
 
 
+def rarest_places(text: str, idf: dict[str, float]) -> list[int]:
+    """Places of a licence text to index: LEAST_VOTES of them agree at any place that covers the text."""
+    words = text.split()
+    least = next(k for k in range(len(words) + 1) if k / len(words) >= LEAST_COVER)
+    ranked = sorted(range(len(words)), key=lambda k: (-idf.get(words[k], -math.inf), k))
+    return ranked[: len(words) - least + LEAST_VOTES]
+
+
 def places(words: Column, phrase: str) -> Column:
     parts = phrase.split()
 
@@ -93,15 +102,15 @@ def scan(docs: DataFrame, keep: list[str]) -> DataFrame:
     nothing = F.array().cast("array<bigint>")
     df = df.withColumns({f"_base{k}": F.when(gate, places(words, phrase)).otherwise(nothing) for k, phrase in enumerate(BASE.values())})
 
-    weights = F.create_map(*(x for w, v in idf.items() for x in (F.lit(w), F.lit(v))))
-    known = F.array(*map(F.lit, idf))
-    postings = {w: [(t, k) for t, (_, text, _) in enumerate(TEXTS) for k, x in enumerate(text.split()) if x == w] for w in idf}
+    postings: dict[str, list[tuple[int, int]]] = {}
+    for t, (_, text, _) in enumerate(TEXTS):
+        for k in rarest_places(text, idf):
+            postings.setdefault(text.split()[k], []).append((t, k))
+    known = F.array(*map(F.lit, postings))
     index = F.create_map(*(x for w, found in postings.items() for x in (F.lit(w), F.array(*(F.struct(F.lit(t).alias("t"), F.lit(k).alias("k")) for t, k in found)))))
     texts = F.array(*(F.split(F.lit(text), " ") for _, text, _ in TEXTS))
     df = df.withColumn("_found", F.when(gate, F.filter(F.transform(words, lambda w, i: F.struct(w.alias("w"), i.alias("i"))), lambda x: F.array_contains(known, x["w"]))))
-    ranked = F.sort_array(F.transform(F.array_distinct(F.transform("_found", lambda x: x["w"])), lambda w: F.struct((-weights[w]).alias("v"), w.alias("w"))))
-    df = df.withColumn("_rare", F.transform(F.slice(ranked, 1, LOOKUPS), lambda x: x["w"]))
-    votes = F.flatten(F.transform(F.filter("_found", lambda x: F.array_contains(F.col("_rare"), x["w"])), lambda x: F.transform(index[x["w"]], lambda p: F.struct(p["t"].alias("t"), (x["i"] - p["k"]).alias("d")))))
+    votes = F.flatten(F.transform("_found", lambda x: F.transform(index[x["w"]], lambda p: F.struct(p["t"].alias("t"), (x["i"] - p["k"]).alias("d")))))
     df = df.withColumn("_votes", F.sort_array(votes))
     v = F.col("_votes")
     twice = F.filter(v, lambda x, i: (F.get(v, i - 1) == x) & ~F.coalesce(F.get(v, i - 2) == x, F.lit(False)))
