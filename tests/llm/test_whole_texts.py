@@ -2,7 +2,7 @@
 
 import random
 
-from tilegraph.llm import licenses
+from tilegraph.llm import language_id, licenses
 
 
 def test_every_license_of_a_file_is_found(spark):
@@ -31,3 +31,14 @@ def test_every_license_of_a_file_is_found(spark):
     got = {r["doc_id"]: r["labels"].split(",") for r in licenses.scan(rows, ["doc_id"]).collect()}
     for k, (_, labels) in enumerate(cases):
         assert set(labels.split(",")) <= set(got[k]) if k >= 4 else labels.split(",") == got[k], k
+
+
+def test_other_languages_and_gibberish_are_rejected(spark):
+    rng = random.Random(2)
+    common = {"en": "the of and to that is".split(), "de": "der und nicht eine ist das".split(), "fr": "les des une dans est pour".split(), "es": "los que una como para del".split(), "it": "gli che nella sono della questo".split()}
+    rows = [(k, " ".join(rng.choice(common[x]) for _ in range(60)), x, "h") for k, x in enumerate(list(common) * 40)]
+    foreign = ["Wszyscy ludzie rodz\u0105 si\u0119 wolni i r\u00f3wni pod wzgl\u0119dem swej godno\u015bci i swych praw " * 4, "\u0412\u0441\u0435 \u043b\u044e\u0434\u0438 \u0440\u043e\u0436\u0434\u0430\u044e\u0442\u0441\u044f \u0441\u0432\u043e\u0431\u043e\u0434\u043d\u044b\u043c\u0438 " * 6, "\u4eba\u4eba\u751f\u800c\u81ea\u7531\u5728\u5c0a\u4e25\u548c\u6743\u5229\u4e0a\u4e00\u5f8b\u5e73\u7b49 " * 6, " ".join("".join(rng.choice("bcdfghjklmnpqrstvwxz") for _ in range(5)) for _ in range(60))]
+    rows += [(900 + k, text, None, "h") for k, text in enumerate(foreign)]
+    got = {r["doc_id"]: r for r in language_id.identify(language_id.of_documents(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")), ["doc_id"]).collect()}
+    assert all(got[k]["language"] == x and got[k]["kept"] for k, _, x, _ in rows[:200])
+    assert [(got[900 + k]["language"], got[900 + k]["kept"]) for k in range(len(foreign))] == [("other", False)] * len(foreign)
