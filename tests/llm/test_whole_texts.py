@@ -2,7 +2,7 @@
 
 import random
 
-from tilegraph.llm import language_id, licenses
+from tilegraph.llm import language_id, licenses, line_templates
 
 
 def test_every_license_of_a_file_is_found(spark):
@@ -42,3 +42,14 @@ def test_other_languages_and_gibberish_are_rejected(spark):
     got = {r["doc_id"]: r for r in language_id.identify(language_id.of_documents(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")), ["doc_id"]).collect()}
     assert all(got[k]["language"] == x and got[k]["kept"] for k, _, x, _ in rows[:200])
     assert [(got[900 + k]["language"], got[900 + k]["kept"]) for k in range(len(foreign))] == [("other", False)] * len(foreign)
+
+
+def test_every_family_of_a_leaf_recurs(spark):
+    lead = "one two three four"
+    families = [" ".join(f"{c}{x}" for x in "abcdefghij") for c in "pqr"]
+    lines = [f"{lead} {text}" for text in families for _ in range(2)]
+    changed = [line if k % 2 == 0 else line.rsplit(" ", 1)[0] + " other" for k, line in enumerate(lines)]
+    alone = f"{lead} " + " ".join("s" + x for x in "abcdefghij")
+    rows = [(k, f"own {'abcdefgh'[k]} words here\n{line}") for k, line in enumerate([*changed, alone])]
+    got = {r["doc_id"]: r["_dropped"] for r in line_templates.without_recurring(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {0: 0, 1: 1, 2: 0, 3: 1, 4: 0, 5: 1, 6: 0}

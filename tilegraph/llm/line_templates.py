@@ -4,7 +4,8 @@ Every line is a sequence of tokens; tokens with a digit become a wildcard. The t
 depth: the first level is the number of tokens, the next ones the leading tokens, and a leaf holds
 the lines that agree on those. In a leaf with several different lines, the most frequent token at
 each place makes the leaf's template; lines that agree with it in SIMILAR of the places behind the
-leading tokens belong to it, the differing places being variable fields. Other lines are templates of their own.
+leading tokens belong to it, the differing places being variable fields. The lines left over form further
+groups, in the order of their hashes: each joins the first one before it that leads a group and is as SIMILAR, or leads a group itself.
 A template with lines in two documents or more recurs: its lines stay in the document with the
 smallest id and are dropped from the others. Lines of fewer than LEAST_TOKENS tokens stay.
 
@@ -45,8 +46,15 @@ def hashed(lines: DataFrame) -> DataFrame:
     return rows.withColumns({"_n": F.size("tokens"), "leaf": F.xxhash64(F.size("tokens"), F.slice("tokens", 1, DEPTH)), "line": F.xxhash64(F.lit(11), "tokens")})
 
 
+def alike(a: Column, b: Column) -> Column:
+    """Whether two lines of a leaf agree in SIMILAR of the places that the tree leaves open."""
+    same = F.size(F.filter(F.zip_with(a, b, lambda x, y: x == y), lambda x: x))
+    lead = F.least(F.size(a), F.lit(DEPTH))  # equal by the tree alone
+    return same - lead >= SIMILAR * (F.size(a) - lead)
+
+
 def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
-    """Rows (leaf, line) of lines that agree with their leaf's template; leaves with several lines only."""
+    """Rows (leaf, line, template) of lines that share a template with others; leaves with several lines only."""
     crowded = seen.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("leaf")
     places = materialise(seen.join(crowded, "leaf", "left_semi").select(F.col("first").alias("_id"), F.col("at").alias("_at")).distinct(), "places")
     variants = hashed(join_bounded(plain_lines(docs), places, ["_id", "_at"], "left_semi", 1_000_000))
@@ -54,9 +62,13 @@ def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
     counts = variants.select("leaf", F.posexplode("tokens").alias("i", "token")).groupBy("leaf", "i", "token").count()
     common = counts.groupBy("leaf", "i").agg(F.max_by("token", F.struct("count", "token")).alias("token"))
     template = common.groupBy("leaf").agg(F.transform(F.sort_array(F.collect_list(F.struct("i", "token"))), lambda x: x["token"]).alias("template"))
-    same = F.size(F.filter(F.zip_with("tokens", "template", lambda x, y: x == y), lambda x: x))
-    lead = F.least(F.size("tokens"), F.lit(DEPTH))  # equal by the tree alone
-    return variants.join(template, "leaf").filter(same - lead >= SIMILAR * (F.size("tokens") - lead)).select("leaf", "line")
+    judged = materialise(variants.join(template, "leaf").withColumn("agrees", alike(F.col("tokens"), F.col("template"))).drop("template"), "judged")
+    every = judged.filter("NOT agrees").groupBy("leaf").agg(F.sort_array(F.collect_list(F.struct("line", "tokens"))).alias("all")).filter(F.size("all") > 1)
+    leads = F.aggregate("all", F.slice("all", 1, 1), lambda led, x: F.when(F.exists(led, lambda y: alike(x["tokens"], y["tokens"])), led).otherwise(F.concat(led, F.array(x))))
+    grouped = every.withColumn("led", leads).select("leaf", "led", F.explode("all").alias("x"))
+    first = F.get(F.filter("led", lambda y: alike(F.col("x")["tokens"], y["tokens"])), F.lit(0))
+    others = grouped.select("leaf", F.col("x")["line"].alias("line"), first["line"].alias("template"))
+    return judged.filter("agrees").select("leaf", "line", F.col("leaf").alias("template")).unionByName(others)
 
 
 def recurring(docs: DataFrame) -> DataFrame:
@@ -64,7 +76,7 @@ def recurring(docs: DataFrame) -> DataFrame:
     lines = materialise(hashed(plain_lines(docs)).drop("tokens"), "lines").filter(F.col("_n") >= LEAST_TOKENS)  # behind the table, or tokens would be made twice
     seen = materialise(lines.groupBy("leaf", "line").agg(F.min("_id").alias("first"), F.max("_id").alias("last"), F.min_by("_at", "_id").alias("at")), "seen")
     own = merged(docs, seen).withColumn("general", F.lit(True))
-    known = seen.join(own, ["leaf", "line"], "left").withColumn("template", F.when(F.col("general"), F.col("leaf")).otherwise(F.col("line"))).withColumn("general", F.coalesce("general", F.lit(False)))
+    known = seen.join(own, ["leaf", "line"], "left").withColumn("template", F.coalesce("template", "line")).withColumn("general", F.coalesce("general", F.lit(False)))
     spread = known.groupBy("leaf", "general", "template").agg(F.min("first").alias("keeper"), F.max("last").alias("other")).filter("keeper < other").drop("other")
     again = materialise(known.join(spread, ["leaf", "general", "template"]).filter("last > keeper").select("leaf", "line", "keeper"), "recurring")
     return join_bounded(lines, again, ["leaf", "line"], "inner", 1_000_000).filter("_id > keeper").select("_id", "_at")
