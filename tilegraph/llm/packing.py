@@ -96,7 +96,7 @@ class WordTokens:
                 parts.append(SEAM.sub(" ", t.lower()).replace("\n", " ").split(" "))
         known = self.cache
         for a in range(0, len(texts), 64):
-            new = {w for x in parts[a : a + 64] if x for w in x} - known.keys()
+            new = {w for x in parts[a : a + 64] if x for w in x if w not in known}  # a difference with keys() would walk the whole cache
             if new:
                 if len(known) > MOST_CACHED:
                     new = {w for x in parts[a : a + 64] if x for w in x}
