@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 #: Words are separated by ASCII white space.
 SPACE = r"[\x20\x09-\x0D]+"
 WORD = r"[^\x20\x09-\x0D]+"
+#: Most bytes of values that a join broadcasts.
+BROADCAST_BYTES = 24 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,8 +20,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The folder that all executors share; a local one only where no cluster names it."""
+    """The folder that all executors share; a local one only in a session that has no other machine."""
     found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     return (found or f"file://{tempfile.gettempdir()}/tilegraph").rstrip("/")
 
 
@@ -48,13 +52,46 @@ def delete(spark: SparkSession, path: str | None) -> None:
         jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)
 
 
-def join_bounded(left: DataFrame, right: DataFrame, on: list[str], how: str, max_rows: int = 100_000) -> DataFrame:
-    """Broadcast the right side if it has few rows (counted), else a shuffled join.
+def width_of(df: DataFrame) -> Column:
+    """About how many bytes a row's values take."""
+    width = F.lit(0).cast("long")
+    for name, kind in df.dtypes:
+        if kind in ("string", "binary"):
+            width = width + F.coalesce(F.octet_length(name), F.lit(0)) + 16
+        elif kind.startswith("array"):
+            width = width + 8 * F.greatest(F.size(name), F.lit(0)) + 16
+        else:
+            width = width + 16
+    return width
 
-    The right side must be cheap to count, such as a materialised table.
+
+def join_bounded(left: DataFrame, right: DataFrame, on: list[str], how: str, most: int = BROADCAST_BYTES) -> DataFrame:
+    """Broadcast the right side if its values take at most so many bytes (summed first), else a shuffled join.
+
+    The right side must be cheap to read, such as a materialised table; arrays are of numbers or of short strings.
+    """
+    held = right.agg(F.sum(width_of(right))).first()[0] or 0
+    return left.join(F.broadcast(right) if held <= most else right, on, how)
+
+
+def components(links: DataFrame) -> DataFrame:
+    """Rows (cid, label): label is the smallest id that the links reach. Ids without links have no row.
+
+    Each round takes the smallest label of all neighbours, and then the label of that label.
     """
-    few = right.count() <= max_rows
-    return left.join(F.broadcast(right) if few else right, on, how)
+    both = materialise(links.select(F.col("a").alias("u"), F.col("b").alias("v")).union(links.select("b", "a")).distinct(), "links")
+    labels = materialise(both.groupBy("u").agg(F.least("u", F.min("v")).alias("label")), "labels")
+    while True:
+        near = both.join(labels.select(F.col("u").alias("v"), F.col("label").alias("theirs")), "v").groupBy("u").agg(F.min("theirs").alias("theirs"))
+        step = labels.join(near, "u").select("u", F.col("label").alias("was"), F.least("label", "theirs").alias("label"))
+        jump = step.join(labels.select(F.col("u").alias("label"), F.col("label").alias("further")), "label", "left")
+        new = materialise(jump.select("u", "was", F.least("label", "further").alias("label")), "labels")
+        changed = not new.filter("label < was").isEmpty()
+        drop(labels)
+        labels = new
+        if not changed:
+            drop(both)
+            return labels.select(F.col("u").alias("cid"), "label")
 
 
 def text_or_empty(name: str = "text") -> Column:
