@@ -115,3 +115,53 @@ def test_matching_is_maximum():
         assert len(mate) == 8 - deficit == len(set(mate.values()))
         start, _ = local_matching(l[l < 4], r[l < 4])
         assert len(local_matching(l, r, start)[0]) == len(mate)
+
+
+@pytest.mark.parametrize("how", ["tiled", "quadrant"])
+@pytest.mark.parametrize("layout", ["row", "block", "morton"])
+def test_closures_run_on_each_layout(how, layout):
+    m = random_matrix(16, 0.2, 4)
+    m[m < INF] -= 0
+    assert (kernels.close_stored(m.copy(), 4, how, layout) == brute(m)).all()
+    assert (kernels.Stored(m, 4, layout).matrix() == m).all()
+
+
+def test_waves_of_repeated_tiles():
+    """Rounds in any order inside give the closure, also where different tiles hold the same."""
+    for seed in range(40):
+        rng = np.random.default_rng(seed)
+        tile = random_matrix(4, 0.3, seed)
+        m = np.where(np.kron(rng.random((8, 8)) < 0.4, np.ones((4, 4))) > 0, np.tile(tile, (8, 8)), INF)
+        np.fill_diagonal(m, 0)
+        calls = list(kernels.quadrant_calls(8, 1))
+        order = np.lexsort((rng.random(len(calls)), kernels.waves(calls)))
+        assert (kernels.close_by([calls[k] for k in order], m.copy(), 4) == kernels.close_stored(m.copy(), 4, "baseline")).all()
+
+
+@pytest.mark.parametrize("grow", [False, True])
+def test_search_by_whole_arrays(grow):
+    rng = np.random.default_rng(7)
+    s, t = np.nonzero(rng.random((40, 40)) < 0.08)
+    w = rng.integers(0, 9, len(s))
+    if grow:
+        s, t, w = np.concatenate([s, t]), np.concatenate([t, s]), np.concatenate([w, w])
+    g = local.Arrays(40, s, t, w)
+    for root in range(5):
+        labels, parents = local.search(g, root, grow)
+        fast, fast_parents = local.search_arrays(g, root, grow)
+        assert fast == labels
+        assert set(fast_parents) == set(parents) and (not grow or fast_parents == parents)
+
+
+def test_linked_and_array_matchings_agree():
+    rng = np.random.default_rng(9)
+    for _ in range(20):
+        l, r = np.nonzero(rng.random((15, 14)) < 0.15)
+        both = [local_matching(l, r, None, linked, touch) for linked, touch in ((True, None), (False, None), (False, lambda *_: None))]
+        assert len({len(m) for m, _ in both}) == 1 and both[1] == both[2]
+        assert all({*zip(m, m.values())} <= {*zip(l.tolist(), r.tolist())} for m, _ in both)
+
+
+def test_traffic_stays_near_the_bound():
+    assert len({round(cachesim.optimality_ratio(n, 3 * 32 * 32, 32), 6) for n in (256, 1024, 4096)}) == 1
+    assert cachesim.tile_traffic(1024, 64) < cachesim.tile_traffic(1024, 8)

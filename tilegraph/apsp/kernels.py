@@ -8,9 +8,10 @@ import numpy as np
 
 from tilegraph.blocks.blocks import INF
 
-MIN_PLUS = (np.minimum, lambda a, b: np.minimum(a + b, INF))
-MIN_MAX = (np.minimum, np.maximum)  # bottleneck paths
-OR_AND = (np.minimum, lambda a, b: np.where((a < INF) & (b < INF), np.int64(0), INF))  # reachability: 0 or INF
+#: Semirings: a name (kept when a task gets a copy), the choice between two paths, and the path through both.
+MIN_PLUS = ("min_plus", np.minimum, lambda a, b: np.minimum(a + b, INF))
+MIN_MAX = ("min_max", np.minimum, np.maximum)  # bottleneck paths
+OR_AND = ("or_and", np.minimum, lambda a, b: np.where((a < INF) & (b < INF), np.int64(0), INF))  # reachability: 0 or INF
 
 
 def relax(target: np.ndarray, left: np.ndarray, right: np.ndarray, semiring=MIN_PLUS) -> None:
@@ -18,7 +19,13 @@ def relax(target: np.ndarray, left: np.ndarray, right: np.ndarray, semiring=MIN_
 
     Operands may be one and the same array: each step reads its column and row as they are then.
     """
-    better, extend = semiring
+    name, better, extend = semiring
+    if name == "min_plus" and left.min(initial=0) >= 0 and right.min(initial=0) >= 0:
+        room = np.empty(target.shape, dtype=target.dtype)
+        for k in range(left.shape[1]):
+            np.add(left[:, k, None], right[None, k, :], out=room)  # without negative costs, what holds INF is never better
+            np.minimum(target, room, out=target)
+        return
     for k in range(left.shape[1]):
         better(target, extend(left[:, k, None], right[None, k, :]), out=target)
 
@@ -105,3 +112,48 @@ def close_pivot(tile: np.ndarray, inner: int | None = None, semiring=MIN_PLUS) -
         return close_by(quadrant_calls(n, inner), tile, 1, semiring)
     relax(tile, tile, tile, semiring)
     return tile
+
+
+class Stored:
+    """A matrix kept in a layout: row (one array), or tiles that each lie together, in block or Morton order."""
+
+    def __init__(self, matrix: np.ndarray, b: int, layout: str):
+        self.b, self.grid, self.layout, self.rows = b, len(matrix) // b, layout, matrix
+        if layout != "row":
+            tiles = matrix.reshape(self.grid, b, self.grid, b).swapaxes(1, 2)
+            self.place = tile_places(self.grid, layout)
+            self.tiles = np.empty((int(self.place.max()) + 1, b, b), dtype=matrix.dtype)
+            self.tiles[self.place.ravel()] = tiles.reshape(-1, b, b)
+
+    def at(self, block: Block) -> np.ndarray:
+        i, j, _ = block
+        if self.layout == "row":
+            return self.rows[i * self.b : (i + 1) * self.b, j * self.b : (j + 1) * self.b]
+        return self.tiles[self.place[i, j]]
+
+    def matrix(self) -> np.ndarray:
+        if self.layout == "row":
+            return self.rows
+        tiles = self.tiles[self.place.ravel()].reshape(self.grid, self.grid, self.b, self.b)
+        return tiles.swapaxes(1, 2).reshape(len(self.rows), -1)
+
+
+def tile_places(grid: int, layout: str) -> np.ndarray:
+    """Number of each tile in its layout."""
+    i, j = np.divmod(np.arange(grid * grid), grid)
+    if layout == "morton":
+        i, j = (sum(((x >> k) & 1) << (2 * k) for k in range(max(1, grid.bit_length()))) for x in (i, j))
+        return ((i << 1) | j).reshape(grid, grid)
+    return np.arange(grid * grid).reshape(grid, grid)
+
+
+def close_stored(matrix: np.ndarray, b: int, how: str, layout: str = "row", semiring=MIN_PLUS) -> np.ndarray:
+    """Closure of a matrix in one process: baseline (one sweep over all), tiled or quadrant, on a layout."""
+    if how == "baseline":
+        relax(matrix, matrix, matrix, semiring)
+        return matrix
+    stored = Stored(matrix, b, layout)
+    calls = ((t, l, r) for _, _, t, l, r in tiled_calls(stored.grid)) if how == "tiled" else quadrant_calls(stored.grid, 1)
+    for t, l, r in calls:
+        relax(stored.at(t), stored.at(l), stored.at(r), semiring)
+    return stored.matrix()

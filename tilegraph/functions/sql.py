@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
-from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.functions import PandasUDFType, pandas_udf, udtf
 
 from tilegraph.apsp.kernels import quadrant_calls, tiled_calls, waves
 
@@ -35,8 +35,21 @@ class QuadrantCalls:
             yield k, w, *t[:2], *l[:2], *r[:2]
 
 
+@udtf(returnType="place int, dst bigint")
+class Neighbours:
+    def eval(self, ids: list) -> Iterator[tuple]:
+        yield from enumerate(ids)
+
+
+def tile_min(cells: pd.Series) -> int:
+    """The least cell of a group's arrays."""
+    return int(min(x.min() for x in cells))
+
+
 def register(spark: SparkSession) -> None:
     spark.udf.register("morton_code", pandas_udf(morton_code, "long"))
+    spark.udf.register("tile_min", pandas_udf(tile_min, "long", PandasUDFType.GROUPED_AGG))
+    spark.udtf.register("neighbours", Neighbours)
     spark.udtf.register("tiled_calls", TiledCalls)
     spark.udtf.register("quadrant_calls", QuadrantCalls)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION block_size(size BIGINT, assoc INT, elem INT) RETURNS BIGINT RETURN CAST(floor(sqrt(floor(size * least(assoc, 4) / 4) / (3 * elem))) AS BIGINT)")

@@ -41,8 +41,19 @@ def compact_ids(ids: DataFrame, parts: int | None = None) -> DataFrame:
     return dealt.withColumn("own", own).join(F.broadcast(before), "part").select("id", (F.col("own") + F.col("before")).cast("int").alias("idx"))
 
 
+def compact_names(names: DataFrame, column: str = "href") -> DataFrame:
+    """column -> idx, dense from 0 in no promised order: places inside the partitions, and the partitions' counts before."""
+    dealt = names.select(column).distinct().withColumn("part", F.pmod(F.xxhash64(column), F.lit(64)))
+    before = dealt.groupBy("part").count().withColumn("before", F.sum("count").over(Window.orderBy("part")) - F.col("count")).drop("count")  # 64 rows
+    own = F.row_number().over(Window.partitionBy("part").orderBy(column)) - 1
+    return dealt.withColumn("own", own).join(F.broadcast(before), "part").select(column, (F.col("own") + F.col("before")).alias("idx"))
+
+
 def density_ppm(edges: DataFrame, kind: str = "directed") -> DataFrame:
-    """Vertices, edges and density in millionths."""
+    """Vertices, edges and density in millionths; bipartite: of edges l, r."""
+    if kind == "bipartite":
+        n = edges.agg(F.count_distinct("l").alias("nl"), F.count_distinct("r").alias("nr"), F.count(F.lit(1)).alias("e"))
+        return n.select((F.col("nl") + F.col("nr")).alias("n"), "e", F.floor(F.col("e") * 1_000_000 / (F.col("nl") * F.col("nr"))).cast("long").alias("density_ppm"))
     n = vertices(edges).agg(F.count(F.lit(1)).alias("n"))
     e = edges.agg(F.count(F.lit(1)).alias("e"))
     possible = F.col("n") * (F.col("n") - 1)
@@ -54,3 +65,8 @@ def density_ppm(edges: DataFrame, kind: str = "directed") -> DataFrame:
 def rank_edges(edges: DataFrame) -> DataFrame:
     """A total order of undirected edges: weight, smaller end, larger end (small graphs)."""
     return edges.withColumn("rank", F.row_number().over(Window.orderBy("w", "src", "dst")).cast("long"))
+
+
+def same(a: DataFrame, b: DataFrame) -> bool:
+    """Whether two tables hold the same rows, each as often."""
+    return a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()

@@ -9,47 +9,117 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilegraph.session import materialise
+from tilegraph.session import drop, materialise
 
 MATCHING = "l long, r long"
 
 
+class LinkedSide:
+    """Neighbours of left vertices as linked nodes (r, next), placed in the order in which shuffled edges arrive."""
+
+    def __init__(self, n: int, l: np.ndarray, r: np.ndarray, seed: int = 1):
+        order = np.random.default_rng(seed).permutation(len(l))
+        self.r, self.next, self.head = r[order].tolist(), [-1] * len(l), [-1] * n
+        for k, a in enumerate(l[order].tolist()):
+            self.next[k], self.head[a] = self.head[a], k
+
+    def each(self, a: int):
+        k = self.head[a]
+        while k >= 0:
+            yield k, self.r[k]
+            k = self.next[k]
+
+
+class ArraySide:
+    """Neighbours of left vertices as runs of one array."""
+
+    def __init__(self, n: int, l: np.ndarray, r: np.ndarray):
+        self.r = r[np.lexsort((r, l))]
+        self.at = np.concatenate([[0], np.cumsum(np.bincount(l, minlength=n))])
+
+    def each(self, a: int):
+        return zip(range(self.at[a], self.at[a + 1]), self.r[self.at[a] : self.at[a + 1]].tolist())
+
+
+def _augment(graph, root: int, owner: np.ndarray, touch) -> tuple[int, dict[int, int], int]:
+    """One breadth-first search, an edge at a time: the free end (or -1), where each right vertex was reached from, edges looked at."""
+    came: dict[int, int] = {}
+    todo, scans = deque([root]), 0
+    while todo:
+        a = todo.popleft()
+        for k, b in graph.each(a):
+            scans += 1
+            if touch:
+                touch("edge", k)
+                touch("label", b)
+            if b in came:
+                continue
+            came[b] = a
+            if owner[b] < 0:
+                return b, came, scans
+            todo.append(int(owner[b]))
+    return -1, came, scans
+
+
+def _augment_arrays(graph: ArraySide, root: int, owner: np.ndarray, seen: np.ndarray, came: np.ndarray) -> tuple[int, int]:
+    """The same, a whole array of neighbours at a time."""
+    todo, scans = deque([root]), 0
+    while todo:
+        a = todo.popleft()
+        nbrs = graph.r[graph.at[a] : graph.at[a + 1]]
+        free = owner[nbrs] < 0
+        k = int(free.argmax()) if len(nbrs) else 0
+        if len(nbrs) and free[k]:
+            came[nbrs[k]] = a
+            return int(nbrs[k]), scans + k + 1
+        scans += len(nbrs)
+        new = nbrs[seen[nbrs] != root]
+        seen[new], came[new] = root, a
+        todo.extend(owner[new].tolist())
+    return -1, scans
+
+
 def local_matching(l: np.ndarray, r: np.ndarray, start: dict[int, int] | None = None, linked: bool = False, touch=None) -> tuple[dict[int, int], int]:
     """Left -> right of a maximum matching, from a start (left -> right), and how many edges were looked at.
 
     A breadth-first search from each free left vertex alternates edges outside and inside the
-    matching up to a free right vertex; a vertex whose search fails is not tried again.
+    matching up to a free right vertex; a vertex whose search fails is not tried again. linked: on linked
+    nodes, the baseline; else on arrays.
     """
-    nbrs: dict[int, list[tuple[int, int]]] = {}
-    order = np.random.default_rng(1).permutation(len(l)) if linked else np.lexsort((r, l))
-    for k, (a, b) in enumerate(zip(l[order].tolist(), r[order].tolist())):
-        nbrs.setdefault(a, []).append((k, b))
-    mate = dict(start or {})
-    owner = {b: a for a, b in mate.items()}
-    scans = 0
-    for root in sorted(nbrs):
-        if root in mate:
+    if not len(l):
+        return dict(start or {}), 0
+    start = start or {}
+    lefts, li = np.unique(np.concatenate([l, np.array(list(start.keys()), dtype=l.dtype)]), return_inverse=True)
+    rights, ri = np.unique(np.concatenate([r, np.array(list(start.values()), dtype=r.dtype)]), return_inverse=True)
+    graph = (LinkedSide if linked else ArraySide)(len(lefts), li[: len(l)], ri[: len(r)])
+    mate, owner = np.full(len(lefts), -1), np.full(len(rights), -1)
+    mate[li[len(l) :]], owner[ri[len(r) :]] = ri[len(r) :], li[len(l) :]
+    scans, seen, reached = 0, np.full(len(rights), -1), np.full(len(rights), -1)
+    for root in range(len(lefts)):
+        if mate[root] >= 0:
             continue
-        came: dict[int, int] = {}
-        todo, found = deque([root]), None
-        while todo and found is None:
-            a = todo.popleft()
-            for k, b in nbrs[a]:
-                scans += 1
-                if touch:
-                    touch("edge", k)
-                    touch("label", b)
-                if b in came:
-                    continue
-                came[b] = a
-                if b not in owner:
-                    found = b
-                    break
-                todo.append(owner[b])
-        while found is not None:
-            a = came[found]
-            owner[found], mate[a], found = a, found, mate.get(a)
-    return mate, scans
+        if linked or touch:
+            found, came, more = _augment(graph, root, owner, touch)
+        else:
+            found, more = _augment_arrays(graph, root, owner, seen, reached)
+            came = reached
+        scans += more
+        while found >= 0:
+            a = int(came[found])
+            owner[found], mate[a], found = a, found, int(mate[a])
+    return {int(lefts[a]): int(rights[b]) for a, b in enumerate(mate.tolist()) if b >= 0}, scans
+
+
+def two_stage_local(l: np.ndarray, r: np.ndarray, part: np.ndarray, touch=None) -> tuple[dict[int, int], int, int]:
+    """Matchings of the parts (numbers; negative: the edge crosses), then of the whole from their union: matching, edges looked at, size after the parts."""
+    start: dict[int, int] = {}
+    scans = 0
+    for p in np.unique(part[part >= 0]):
+        mate, more = local_matching(l[part == p], r[part == p], None, False, touch)
+        start |= mate
+        scans += more
+    mate, more = local_matching(l, r, start, False, touch)
+    return mate, scans + more, len(start)
 
 
 def _run(frame: pd.DataFrame, linked: bool) -> pd.DataFrame:
@@ -66,6 +136,17 @@ def whole(edges: DataFrame, start: DataFrame | None = None, linked: bool = False
     return rows.groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _run(g, linked), MATCHING)
 
 
+def parts_for(level_bytes: int, vertices: int, edges: int, word: int = 8) -> int:
+    """The fewest parts, a power of two, of which each fits a memory level: its array elements and its vertices' labels.
+
+    Of the edges, a part of p holds about a share 1 / p (those inside it and those that cross).
+    """
+    whole, p = word * (edges + 3 * vertices), 1
+    while whole > level_bytes * p and p < vertices:
+        p *= 2
+    return p
+
+
 def quarters(edges: DataFrame) -> DataFrame:
     """Adds ql and qr: a quarter of each side's vertices, by arithmetic on the id."""
     q = lambda c: F.pmod(F.shiftright(F.col(c) * 2654435761, 7), F.lit(4)).cast("int")
@@ -134,10 +215,19 @@ def greedy(edges: DataFrame) -> DataFrame:
         best_r = left.groupBy("r").agg(F.min_by("l", rank).alias("l"))
         pairs = materialise(best_l.join(best_r, ["l", "r"]).select("l", "r"), "pairs")
         out = pairs if out is None else out.unionByName(pairs)
-        left = materialise(left.join(pairs.select("l"), "l", "left_anti").join(pairs.select("r"), "r", "left_anti").select("l", "r"), "edges")
+        rest = materialise(left.join(pairs.select("l"), "l", "left_anti").join(pairs.select("r"), "r", "left_anti").select("l", "r"), "edges")
+        drop(left)
+        left = rest
     return out if out is not None else edges.select("l", "r").limit(0)
 
 
+def union_of(first: DataFrame, *others: DataFrame) -> DataFrame:
+    """Matchings of parts that share no vertex, as one; a pair that several hold counts once."""
+    for m in others:
+        first = first.select("l", "r").unionByName(m.select("l", "r"))
+    return first.distinct()
+
+
 def layered(edges: DataFrame, start: DataFrame | None = None) -> DataFrame:
     """Rounds of vertex-disjoint augmenting paths found by layered search; no task holds the graph.
 

@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 
 from tilegraph.apsp.kernels import quadrant_calls, tiled_calls
 from tilegraph.blocks.blocks import Level
+from tilegraph.session import materialise
 
 
 def lru_misses(lines: np.ndarray, level: Level) -> tuple[np.ndarray, int]:
@@ -56,17 +57,48 @@ def counts(addresses: np.ndarray, levels: Iterable[Level]) -> list[tuple[int, in
 
 
 def simulate(trace: DataFrame, level: Level) -> DataFrame:
-    """Misses (seq, addr) of a trace (seq, addr) at a level without victim buffer; a task for each group of sets."""
+    """Misses (run, seq, addr) of traces (run, seq, addr) at a level without victim buffer; a task for each group of sets."""
     sets = level.size // level.line // level.assoc
-    keyed = trace.select("seq", "addr", F.pmod(F.floor(F.col("addr") / level.line), F.lit(sets)).alias("set"))
+    keyed = trace.select("run", "seq", "addr", F.pmod(F.floor(F.col("addr") / level.line), F.lit(sets)).alias("set"))
     one = Level(level.line * level.assoc, level.assoc, level.line)
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values("seq")
         miss, _ = lru_misses(group["addr"].to_numpy() // level.line, one)
-        return group.loc[miss, ["seq", "addr"]]
+        return group.loc[miss, ["run", "seq", "addr"]]
 
-    return keyed.groupBy("set").applyInPandas(run, "seq long, addr long")
+    return keyed.groupBy("run", "set").applyInPandas(run, "run string, seq long, addr long")
+
+
+def misses(trace: DataFrame, levels: list[Level], tlb: Level | None = None) -> DataFrame:
+    """(run, metric, value): accesses and misses of each level, of page entries, and unused words of fetched lines in millionths.
+
+    The misses of a level are the accesses of the next; a TLB is a level whose lines are pages, beside them.
+    """
+    trace = materialise(trace.select("run", "seq", "addr"), "trace")
+    told = lambda df, metric: df.groupBy("run").agg(F.count(F.lit(1)).alias("value")).select("run", F.lit(metric).alias("metric"), "value")
+    out, now = told(trace, "accesses"), trace
+    for k, level in enumerate(levels):
+        now = materialise(simulate(now, level), "misses")
+        out = out.unionByName(told(now, f"l{k + 1}_misses"))
+    if tlb is not None:
+        out = out.unionByName(told(simulate(trace, tlb), "tlb_misses"))
+    return out.unionByName(unused_words(trace, levels[0]))
+
+
+def unused_words(trace: DataFrame, level: Level, word: int = 8) -> DataFrame:
+    """(run, "pollution_ppm", value): share of the fetched words that are not used before their line goes."""
+    sets = level.size // level.line // level.assoc
+    one = Level(level.line * level.assoc, level.assoc, level.line)
+
+    def run(group: pd.DataFrame) -> pd.DataFrame:
+        fetched, used = words_used(group.sort_values("seq")["addr"].to_numpy(), one, word)
+        return pd.DataFrame({"run": group["run"].iloc[:1], "fetched": [fetched], "used": [used]})
+
+    keyed = trace.withColumn("set", F.pmod(F.floor(F.col("addr") / level.line), F.lit(sets)))
+    each = keyed.groupBy("run", "set").applyInPandas(run, "run string, fetched long, used long")
+    share = F.floor((F.sum("fetched") - F.sum("used")) * 1_000_000 / F.sum("fetched")).cast("long")
+    return each.groupBy("run").agg(share.alias("value")).select("run", F.lit("pollution_ppm").alias("metric"), "value")
 
 
 def direct_mapped(trace: DataFrame, size: int, line: int) -> DataFrame:
@@ -76,8 +108,8 @@ def direct_mapped(trace: DataFrame, size: int, line: int) -> DataFrame:
     return lines.withColumn("last", last).filter("last IS NULL OR last <> line").select("seq", "addr")
 
 
-def pollution(addresses: np.ndarray, level: Level, word: int = 8) -> float:
-    """Share of the words of fetched lines that are not used before the line goes."""
+def words_used(addresses: np.ndarray, level: Level, word: int = 8) -> tuple[int, int]:
+    """Words of the lines that a level fetches, and how many of them are used before their line goes."""
     sets, per = level.size // level.line // level.assoc, level.line // word
     held: list[OrderedDict[int, set]] = [OrderedDict() for _ in range(sets)]
     fetched = used = 0
@@ -91,8 +123,7 @@ def pollution(addresses: np.ndarray, level: Level, word: int = 8) -> float:
                 used += len(own.popitem(last=False)[1])
         own.move_to_end(line)
         own[line].add(a % level.line // word)
-    used += sum(len(x) for own in held for x in own.values())
-    return 1 - used / fetched if fetched else 0.0
+    return fetched, used + sum(len(x) for own in held for x in own.values())
 
 
 def cell_places(n: int, b: int, layout: str) -> np.ndarray:
@@ -156,3 +187,13 @@ def tile_traffic(n: int, b: int) -> int:
 
 def relaxations(n: int) -> int:
     return n**3
+
+
+def traffic_bound(n: int, capacity: int) -> float:
+    """Elements that any order of the n^3 relaxations must move past a memory of `capacity` elements, up to a constant."""
+    return n**3 / capacity**0.5
+
+
+def optimality_ratio(n: int, capacity: int, b: int) -> float:
+    """Traffic of b x b tiles over the bound; it stays the same as n grows."""
+    return tile_traffic(n, b) / traffic_bound(n, capacity)

@@ -170,13 +170,44 @@ def search(graph, root: int, grow: bool, queue=LazyHeap, touch=None) -> tuple[di
     return settled, parents
 
 
+def search_arrays(graph: Arrays, root: int, grow: bool) -> tuple[dict, dict[int, int]]:
+    """search() on adjacency arrays, a vertex's whole array at a time; the heap is lazy."""
+    n, most = graph.n, np.iinfo(np.int64).max
+    best, parent, done = np.full(n, most), np.full(n, -1), np.zeros(n, dtype=bool)
+    best[root] = 0
+    heap, order = [(0, root)], []
+    while heap:
+        label, v = heapq.heappop(heap)
+        if done[v]:
+            continue
+        done[v] = True
+        order.append(v)
+        a, b = graph.offsets[v], graph.offsets[v + 1]
+        u, new = graph.dst[a:b], graph.w[a:b]
+        new = (new * n + np.minimum(u, v)) * n + np.maximum(u, v) if grow else new + label
+        open_ = (new < best[u]) & ~done[u]
+        u, new = u[open_], new[open_]
+        np.minimum.at(best, u, new)  # parallel edges
+        parent[u] = v
+        for item in zip(new.tolist(), u.tolist()):
+            heapq.heappush(heap, item)
+    tell = (lambda x: (x // n // n, x // n % n, x % n)) if grow else (lambda x: x)
+    return {v: 0 if v == root else tell(int(best[v])) for v in order}, {v: int(parent[v]) for v in order if v != root}
+
+
+def fastest(graph, root: int, grow: bool, queue=LazyHeap) -> tuple[dict, dict[int, int]]:
+    """The search that the representation allows."""
+    small = graph.n < 1 << 20 and (not len(graph.w) or int(np.max(graph.w)) < (1 << 62) // max(1, graph.n) ** 2) if isinstance(graph, Arrays) else False
+    return search_arrays(graph, root, grow) if queue is LazyHeap and small else search(graph, root, grow, queue)
+
+
 def forest(graph, queue=LazyHeap) -> list[tuple[int, int, int]]:
     """Edges (u, v, w) of the spanning forest; the next tree starts at the smallest vertex not reached."""
     out, seen = [], set()
     for v in range(graph.n):
         if v in seen:
             continue
-        labels, parents = search(graph, v, True, queue)
+        labels, parents = fastest(graph, v, True, queue)
         seen.update(labels)
         out += [(min(u, p), max(u, p), labels[u][0]) for u, p in parents.items()]
     return out

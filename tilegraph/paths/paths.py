@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tilegraph.layouts.layouts import adjacency
@@ -21,7 +21,7 @@ def single_source(edges: DataFrame, source: int, kind: str = "array", queue: str
         ids = np.unique(np.concatenate([group["src"], group["dst"], [source]]))
         at = {v: k for k, v in enumerate(ids.tolist())}
         g = local.KINDS[kind](len(ids), np.searchsorted(ids, group["src"]), np.searchsorted(ids, group["dst"]), group["w"].to_numpy(np.int64))
-        labels, _ = local.search(g, at[source], False, local.QUEUES[queue])
+        labels, _ = local.fastest(g, at[source], False, local.QUEUES[queue])
         return pd.DataFrame({"id": ids[list(labels)], "dist": list(labels.values())})
 
     return edges.select("src", "dst", "w").groupBy(F.lit("all").alias("g")).applyInPandas(run, "id long, dist long")
@@ -45,7 +45,7 @@ def all_pairs(edges: DataFrame, sources: DataFrame, parts: int = 8, most_edges:
         g = local.Arrays(len(ids), np.searchsorted(ids, s), np.searchsorted(ids, d), w)
         out = []
         for v in left["id"]:
-            labels, _ = local.search(g, int(np.searchsorted(ids, v)), False)
+            labels, _ = local.fastest(g, int(np.searchsorted(ids, v)), False)
             out.append(pd.DataFrame({"src": v, "dst": ids[list(labels)], "dist": list(labels.values())}))
         return pd.concat(out)
 
@@ -126,16 +126,23 @@ def levels(edges: DataFrame, source: int) -> DataFrame:
     return bellman_ford(one, source).select("id", F.col("dist").alias("level"))
 
 
-def recover(dist: DataFrame, edges: DataFrame, source: int, target: int) -> list[int]:
-    """One shortest path, from parents, a small query for each step."""
-    tree = materialise(parents(edges, dist), "parents")
-    path = [target]
-    while path[-1] != source:
-        row = tree.filter(F.col("id") == path[-1]).first()
-        if row is None:
-            return []
-        path.append(row["parent"])
-    return path[::-1]
+def recover(dist: DataFrame, edges: DataFrame, source: int, target: int, most: int = 64) -> DataFrame:
+    """(step, id): one shortest path from the source to the target, empty without one.
+
+    Parents are doubled: after k rounds a vertex knows its 2^k-th ancestor, so lg(path) rounds of joins mark it.
+    """
+    tree = parents(edges, dist).select("id", F.col("parent").alias("up"))
+    up = materialise(tree.unionByName(tree.sparkSession.createDataFrame([(source, source)], "id long, up long")), "parents")
+    path = dist.filter(F.col("id") == target).select("id")
+    for _ in range(most):
+        longer = path.unionByName(path.join(up, "id").select(F.col("up").alias("id"))).distinct()
+        new = materialise(longer, "path")
+        further = up.withColumnRenamed("up", "mid").join(up.select(F.col("id").alias("mid"), "up"), "mid").select("id", "up")
+        up, path = materialise(further, "parents"), new
+        if not path.filter(F.col("id") == source).isEmpty():
+            break
+    found = path.join(dist, "id")
+    return found.select((F.row_number().over(Window.orderBy("dist", "id")) - 1).cast("long").alias("step"), "id")  # one path
 
 
 def _strong_local(group: pd.DataFrame) -> pd.DataFrame:

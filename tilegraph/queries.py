@@ -2,25 +2,29 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from functools import partial
 
-import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilegraph import graph, oracles
+from tilegraph import flow, graph, oracles, workloads
 from tilegraph.apsp import closure, kernels
 from tilegraph.blocks import blocks
+from tilegraph.functions import sql as functions
 from tilegraph.layouts import layouts
 from tilegraph.matching import match
 from tilegraph.measure import cachesim
 from tilegraph.mst import trees
 from tilegraph.operators import surface
-from tilegraph.paths import local, paths
-from tilegraph.session import materialise
+from tilegraph.paths import paths
+from tilegraph.session import materialise, scratch_dir
 from tilegraph.sources import edges as sources
+from tilegraph.sources import formats, generators
 from tilegraph.sources.tables import TABLES, load
+from tilegraph.streaming import links
 
 Query = Callable[[SparkSession, str], DataFrame]
 NATIONS = 25
@@ -31,27 +35,47 @@ def apsp(how: str, b: int, **more) -> Query:
     return lambda spark, d: closure.close(materialise(sources.nation_trade(spark, d), "trade"), NATIONS, b, how, **more)
 
 
+def chosen(name: str) -> Query:
+    return lambda spark, d: closure.shortest(materialise(GRAPHS[name](spark, d), "edges"))
+
+
 def by_sources(spark: SparkSession, d: str) -> DataFrame:
     e = materialise(sources.nation_trade(spark, d), "trade")
     return paths.all_pairs(e, graph.vertices(e))
 
 
 def layout_agree(spark: SparkSession, d: str) -> DataFrame:
-    e = materialise(sources.nation_trade(spark, d), "trade")
-    tiles = materialise(blocks.from_edges(e, 8), "tiles")
-    done = materialise(closure.tiled(tiles, 4, 8), "closed")
-    total = lambda name: blocks.to_cells(blocks.encode(done, 4, name), 8).agg(F.lit(name).alias("layout"), F.count(F.lit(1)).alias("cells"), F.sum("dist").alias("total"))
-    return total("row").unionByName(total("block")).unionByName(total("morton"))
+    return workloads.layouts_agree(spark, d, materialise(sources.nation_trade(spark, d), "trade"), NATIONS)
 
 
 def apsp_choice(spark: SparkSession, d: str) -> DataFrame:
-    out = None
+    rows = []
     for name in ("e", "u"):
-        size = graph.density_ppm(GRAPHS[name](spark, d))
-        how = F.when(F.col("density_ppm") >= 200_000, F.lit("closure")).otherwise(F.lit("sources"))
-        row = size.select(F.lit(name).alias("graph"), "n", "e", "density_ppm", how.alias("method"))
-        out = row if out is None else out.unionByName(row)
-    return out
+        found = graph.density_ppm(GRAPHS[name](spark, d)).first()
+        rows.append((name, found["n"], found["e"], found["density_ppm"], closure.choose(found["n"], found["e"])))
+    return spark.createDataFrame(rows, "graph string, n long, e long, density_ppm long, method string")
+
+
+def negative_cycle_ids(spark: SparkSession, d: str) -> DataFrame:
+    e = sources.nation_trade(spark, d).withColumn("w", F.col("w") - 150_000)
+    return closure.negative_cycles(closure.close(materialise(e, "edges"), NATIONS, 8, "tiled_local", base=8))
+
+
+def path_listing(spark: SparkSession, d: str) -> DataFrame:
+    """The path from user 0 to the one with the largest id, by smallest parents."""
+    e = materialise(sources.user_transition(spark, d), "moves")
+    dist = materialise(paths.single_source(e, 0), "dist")
+    return paths.recover(dist, e, 0, dist.agg(F.max("id")).first()[0])
+
+
+def schedules(spark: SparkSession, d: str) -> DataFrame:
+    """Whether each schedule's calls find their operands relaxed far enough, its calls and its rounds."""
+    rows = []
+    for grid in (2, 4, 8):
+        tiled = [(t, l, r) for _, _, t, l, r in kernels.tiled_calls(grid)]
+        for name, calls in (("tiled", tiled), ("recursive", list(kernels.quadrant_calls(grid, 1)))):
+            rows.append((name, grid, kernels.versions_hold(calls, grid), len(calls), max(kernels.waves(calls))))
+    return spark.createDataFrame(rows, "schedule string, grid int, valid boolean, calls long, waves int")
 
 
 def reachability(spark: SparkSession, d: str, only: str = "true") -> DataFrame:
@@ -149,123 +173,79 @@ def work(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "n long, b long, tile_calls long, calls long, elements long, relaxations long")
 
 
-def measured(rows: list[tuple]) -> Query:
-    return lambda spark, d: spark.createDataFrame(rows() if callable(rows) else rows, "workload string, variant string, n long, density_ppm long, metric string, value long")
+def traffic(spark: SparkSession, d: str) -> DataFrame:
+    """Elements that tiles move, the bound for the memory that holds three of them, and their ratio in millionths."""
+    rows = [(n, b, cachesim.tile_traffic(n, b), int(cachesim.traffic_bound(n, 3 * b * b)), int(1_000_000 * cachesim.optimality_ratio(n, 3 * b * b, b))) for n in (256, 1024, 4096) for b in (16, 32, 64)]
+    return spark.createDataFrame(rows, "n long, b long, elements long, bound long, ratio_ppm long")
 
 
-SMALL = (blocks.Level(1024, 4, 32), blocks.Level(4096, 8, 32))
+def traffic_by_tile(spark: SparkSession, d: str) -> DataFrame:
+    """Elements that each phase of the tiled schedule moves, from its call table."""
+    functions.register(spark)
+    return spark.sql("SELECT phase, count(*) AS calls, count(*) * 3 * 16 * 16 AS elements FROM tiled_calls(8) GROUP BY phase")
 
 
-def cache_rows(workload: str, runs: list[tuple[str, str, int, str]], n: int = 64) -> list[tuple]:
-    out = []
-    for variant, how, b, layout in runs:
-        (a1, m1), (_, m2) = cachesim.counts(cachesim.closure_trace(n, b, how, layout), SMALL)
-        out += [(workload, variant, n, 1_000_000, metric, x) for metric, x in (("l1_accesses", a1), ("l1_misses", m1), ("l2_misses", m2))]
-    return out
+def speedup_report(spark: SparkSession, d: str) -> DataFrame:
+    rows = materialise(workloads.search_density("W7", False, 64, (10, 50))(spark, d), "rows")
+    return workloads.speedup(rows.filter("metric <> 'reached'"), "linked")
 
 
-def edges_to_numpy(e: DataFrame) -> tuple[int, np.ndarray, np.ndarray, np.ndarray]:
-    """A graph small enough for a trace, on the driver: at most a million edges."""
-    rows = e.limit(1_000_001).toPandas()
-    if len(rows) > 1_000_000:
-        raise ValueError("too many edges for a trace")
-    ids = np.unique(np.concatenate([rows.iloc[:, 0], rows.iloc[:, 1]]))
-    w = rows["w"].to_numpy() if "w" in rows else np.ones(len(rows), dtype=np.int64)
-    return len(ids), np.searchsorted(ids, rows.iloc[:, 0]), np.searchsorted(ids, rows.iloc[:, 1]), w
+def matching_parts(spark: SparkSession, d: str) -> DataFrame:
+    """Parts for each memory level, so that one fits it."""
+    e = GRAPHS["f"](spark, d)
+    found = e.agg(F.count_distinct("l").alias("l"), F.count_distinct("r").alias("r"), F.count(F.lit(1)).alias("e")).first()
+    rows = [(m, k + 1, level.size, match.parts_for(level.size, found["l"] + found["r"], found["e"])) for m, levels in blocks.HIERARCHIES.items() for k, level in enumerate(levels)]
+    return spark.createDataFrame(rows, "machine string, level int, size long, parts long")
 
 
-def wl_search_cache(workload: str, grow: bool) -> Query:
-    """Misses of Dijkstra or Prim on adjacency arrays and on linked lists."""
+def matching_checks(spark: SparkSession, d: str) -> DataFrame:
+    """A maximum matching of whole graph f is one, is maximal, and a cover of its size proves that it is maximum."""
+    e = materialise(GRAPHS["f"](spark, d), "bipartite")
+    m = materialise(match.whole(e), "matching")
+    covers = match.cover(e, m)
+    open_edges = e.join(covers.filter("side = 'l'").select(F.col("id").alias("l")), "l", "left_anti").join(covers.filter("side = 'r'").select(F.col("id").alias("r")), "r", "left_anti")
+    row = (match.is_matching(m), match.is_maximal(e, m), open_edges.isEmpty(), covers.count() == m.count())
+    return spark.createDataFrame([row], "is_matching boolean, is_maximal boolean, cover_covers boolean, cover_has_its_size boolean")
 
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        e = graph.both_ways(sources.cosupply(spark, d)) if grow else sources.user_transition(spark, d)
-        n, s, t, w = edges_to_numpy(e.orderBy("src", "dst"))
-        out = []
-        for kind in ("linked", "array"):
-            g = local.KINDS[kind](n, s, t, w)
-            trace = cachesim.search_trace(lambda touch, g=g: local.search(g, 0, grow, local.LazyHeap, touch), g.words)
-            (a1, m1), (_, m2) = cachesim.counts(trace, (blocks.Level(4096, 4, 32), blocks.Level(32768, 8, 32)))
-            out += [(workload, kind, n, len(s) * 1_000_000 // (n * (n - 1)), metric, x) for metric, x in (("l1_accesses", a1), ("l1_misses", m1), ("l2_misses", m2))]
-        return measured(out)(spark, d)
 
-    return run
+def matching_flip(spark: SparkSession, d: str) -> DataFrame:
+    """Cheapest partners with every third left vertex's swapped for its dearest."""
+    e = materialise(GRAPHS["k"](spark, d), "bipartite")
+    low, high = e.groupBy("l").agg(F.min("r").alias("r")), e.groupBy("l").agg(F.max("r").alias("r"))
+    swapped = low.join(high.withColumnRenamed("r", "other"), "l").filter("l % 3 = 0 AND r <> other")
+    return match.flip(low, swapped.select("l", "r").unionByName(swapped.select("l", F.col("other").alias("r"))))
 
 
-def wl_density(workload: str, grow: bool) -> Query:
-    """Edges looked at and the result at densities of 10 to 90 per cent."""
+def matching_union(spark: SparkSession, d: str) -> DataFrame:
+    """Matchings of disjoint halves of the left side as one set of pairs."""
+    e = GRAPHS["f"](spark, d)
+    half = lambda k: e.filter(F.col("l") % 2 == k).groupBy("l").agg(F.min("r").alias("r"))
+    return match.union_of(half(0), half(1))
 
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        base = materialise(sources.cosupply(spark, d), "supply")
-        out = None
-        for percent in (10, 30, 50, 70, 90):
-            e = materialise(sources.thin(base, percent), "thin")
-            if grow:
-                result = trees.partitioned(e).agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("w"), F.lit(0)).alias("total"))
-            else:
-                result = paths.single_source(graph.both_ways(e), 0).agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("dist"), F.lit(0)).alias("total"))
-            row = result.select(F.lit(workload).alias("workload"), F.lit("array").alias("variant"), "n", F.lit(percent * 10_000).cast("long").alias("density_ppm"), F.lit("total").alias("metric"), F.col("total").cast("long").alias("value"))
-            out = row if out is None else out.unionByName(row)
-        return out
 
-    return run
+def partition_adversarial(spark: SparkSession, d: str) -> DataFrame:
+    parted = match.adversarial(GRAPHS["f"](spark, d))
+    return parted.agg(F.count(F.lit(1)).alias("edges"), F.count("part").alias("inside"))
 
 
-def wl_crossover(spark: SparkSession, d: str) -> DataFrame:
-    """Closure and searches from all sources at 1 to 20 per cent: the same distances, other work."""
-    base = materialise(sources.cosupply(spark, d), "supply")
-    rows = []
-    for percent in (1, 5, 10, 20):
-        n, s, t, w = edges_to_numpy(graph.both_ways(sources.thin(base, percent)))
-        if not n:
-            continue
-        m = np.full((n, n), blocks.INF)
-        m[s, t] = w
-        np.fill_diagonal(m, 0)
-        kernels.relax(m, m, m)
-        g, scans, total = local.Arrays(n, s, t, w), 0, 0
-        for v in range(n):
-            labels, _ = local.search(g, v, False)
-            total += sum(labels.values())
-            scans += sum(int(g.offsets[u + 1] - g.offsets[u]) for u in labels)
-        for variant, metric, value in (("closure", "relaxations", n**3), ("sources", "scans", scans), ("closure", "total", int(m[m < blocks.INF].sum())), ("sources", "total", total)):
-            rows.append(("W10", variant, n, percent * 10_000, metric, value))
-    return measured(rows)(spark, d)
-
-
-def wl_matching(workload: str, kinds: tuple[str, ...], percents: tuple[int, ...], cache: bool = False) -> Query:
-    """Edges looked at (and misses) by the plain search and by parts first, for each way to part."""
+def max_flow_unit(spark: SparkSession, d: str) -> DataFrame:
+    """Unit capacities from a source over both sides to a sink: the flow is the matching's size."""
+    e = materialise(GRAPHS["k"](spark, d), "bipartite")
+    one = F.lit(1).cast("long").alias("cap")
+    left, right = F.col("l") * 2 + 2, F.col("r") * 2 + 3
+    net = e.select(left.alias("src"), right.alias("dst"), one)
+    net = net.unionByName(e.select(F.lit(0).cast("long").alias("src"), left.alias("dst"), one).distinct()).unionByName(e.select(right.alias("src"), F.lit(1).cast("long").alias("dst"), one).distinct())
+    return flow.max_flow(net, 0, 1, parts=2).select("flow")
 
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        base = sources.customer_part(spark, d, 49)
-        rows = []
-        for percent in percents:
-            e = base.filter((F.col("l") * 31 + F.col("r") * 17) % 100 < percent)
-            n, l, r, _ = edges_to_numpy(e.select("l", (F.col("r") + 10_000_000).alias("r")).orderBy("l", "r"))
-            for kind in kinds:
-                seen: list[int] = []
-                touch = (lambda what, at: seen.append(16 * at if what == "edge" else (1 << 30) + 8 * at)) if cache else None
-                if kind in ("linked", "array"):
-                    mate, scans = match.local_matching(l, r, None, kind == "linked", touch)
-                    first = 0
-                else:
-                    part_l, part_r = {"best": (l % 2, r % 2), "random": (l * 7919 % 9973 % 2, r * 104729 % 9973 % 2), "worst": (l * 0, r * 0 + 1)}[kind]
-                    start, scans = {}, 0
-                    for p in (0, 1):
-                        inside = (part_l == p) & (part_r == p)
-                        mate, more = match.local_matching(l[inside], r[inside], None, False, touch)
-                        start |= mate
-                        scans += more
-                    first = len(start)
-                    mate, more = match.local_matching(l, r, start, False, touch)
-                    scans += more
-                found = [("scans", scans), ("matched", len(mate)), ("local", first)]
-                if cache:
-                    (a1, m1), (_, m2) = cachesim.counts(np.array(seen, dtype=np.int64), (blocks.Level(4096, 4, 32), blocks.Level(32768, 8, 32)))
-                    found += [("l1_accesses", a1), ("l1_misses", m1), ("l2_misses", m2)]
-                rows += [(workload, kind, n, percent * 10_000, metric, value) for metric, value in found]
-        return measured(rows)(spark, d)
 
-    return run
+def max_flow_trade(spark: SparkSession, d: str) -> DataFrame:
+    """Flow between two nations over trade capacities, with and without a first stage on parts, and the cut that proves it."""
+    e = materialise(sources.nation_trade(spark, d).select("src", "dst", F.col("w").alias("cap")), "trade")
+    out = None
+    for parts in (1, 4):
+        row = flow.max_flow(e, 0, 1, parts).select(F.lit(parts).alias("parts"), (F.col("flow") == F.col("cut")).alias("cut_proves_it"), (F.col("flow") > 0).alias("flows"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 def relational(key: str) -> Query:
@@ -283,8 +263,9 @@ def relational(key: str) -> Query:
 
 
 def direct_mapped(spark: SparkSession, d: str) -> DataFrame:
-    trace = sources.user_transition(spark, d).select((F.col("src") * 1000 + F.col("dst")).alias("seq"), (F.col("w") * 8).alias("addr"))
-    return cachesim.direct_mapped(trace, 4096, 64)
+    """The label reads of all events in their order, eight bytes a user."""
+    events = load(spark, d, "events").select(F.col("event_id").alias("seq"), (F.col("user_id") * 8).alias("addr"))
+    return cachesim.direct_mapped(events, 512, 64)
 
 
 def internal_edges(spark: SparkSession, d: str, name: str = "f") -> DataFrame:
@@ -292,11 +273,132 @@ def internal_edges(spark: SparkSession, d: str, name: str = "f") -> DataFrame:
 
 
 def app_reachability(spark: SparkSession, d: str) -> DataFrame:
-    """Pages that two links in common make reachable from page 0, by breadth-first levels."""
+    """Pages by the links between them and the addresses they name: breadth-first levels over pages and links from page 0.
+
+    A page is an even vertex, an address an odd one, so a link that all pages have adds a row for each page.
+    """
     links = materialise(sources.page_link(spark, d), "links")
-    other = links.select(F.col("page_id").alias("dst"), "href")
-    near = links.join(other, "href").filter("page_id <> dst").groupBy(F.col("page_id").alias("src"), "dst").count().filter("count >= 2")
-    return paths.levels(materialise(near.select("src", "dst", F.lit(1).cast("long").alias("w")), "near"), 0)
+    named = materialise(links.select("page_id", "href").join(graph.compact_names(links.select("href")), "href").select((F.col("page_id") * 2).alias("src"), (F.col("idx").cast("long") * 2 + 1).alias("dst"), F.lit(1).cast("long").alias("w")), "named")
+    found = paths.levels(graph.both_ways(named), 0)
+    return found.filter("id % 2 = 0").select((F.col("id") / 2).cast("long").alias("page_id"), (F.col("level") / 2).cast("long").alias("level"))
+
+
+def app_link_state(spark: SparkSession, d: str) -> DataFrame:
+    """Distances from router 0 over the newest cost of each link."""
+    newest = links.newest(links.links(load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")), 150))
+    return paths.single_source(materialise(graph.normalise(newest), "links"), 0)
+
+
+def app_near_clusters(spark: SparkSession, d: str) -> DataFrame:
+    """Distances between classes of vectors: the least squared distance between two of their vectors, then the closure."""
+    near = sources.near(spark, d).filter("src_label <> dst_label").groupBy(F.col("src_label").alias("src"), F.col("dst_label").alias("dst")).agg(F.min("w").alias("w"))
+    e = materialise(graph.both_ways(near.select(F.col("src").cast("long"), F.col("dst").cast("long"), "w")).groupBy("src", "dst").agg(F.min("w").alias("w")), "near")
+    n = (e.agg(F.max(F.greatest("src", "dst"))).first()[0] or 0) + 1
+    return closure.close(e, n, 8, "tiled_local", base=8)
+
+
+def app_cube_plan(spark: SparkSession, d: str) -> DataFrame:
+    """Grouping sets of four columns: each set that a finer one can feed in sorted order, one for each finer one, by matching."""
+    columns = ["l_returnflag", "l_linestatus", "l_linenumber", "l_suppkey"]
+    rows = []
+    for level in range(1, len(columns)):
+        sets = [m for m in range(16) if bin(m).count("1") == level]
+        finer = [m for m in range(16) if bin(m).count("1") == level + 1]
+        rows += [(level, a, b) for a in sets for b in finer if a & b == a]
+    e = spark.createDataFrame(rows, "level int, l long, r long")
+    size = e.groupBy("level").agg(F.count_distinct("l").alias("sets"), F.count_distinct("r").alias("finer"))
+    fed = e.groupBy("level").applyInPandas(lambda g: pd.DataFrame({"level": g["level"].iloc[:1], "fed": [len(match.local_matching(g["l"].to_numpy(), g["r"].to_numpy())[0])]}), "level int, fed long")
+    return size.join(fed, "level")
+
+
+def formats_agree(spark: SparkSession, d: str) -> DataFrame:
+    """The edges of graph e written and read back in each format."""
+    e, out = materialise(sources.nation_trade(spark, d), "trade"), None
+    for kind in ("parquet", "orc", "csv", "json"):
+        path = f"{scratch_dir(spark)}/tilegraph/formats-{uuid.uuid4().hex}"
+        formats.write_edges(e, path, kind)
+        row = formats.read_edges(spark, path, kind).agg(F.lit(kind).alias("format"), F.count(F.lit(1)).alias("edges"), F.sum("w").alias("total"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def sink_roundtrip(spark: SparkSession, d: str) -> DataFrame:
+    """Edges written in ranges of src, and the rows of one range read back."""
+    path = f"{scratch_dir(spark)}/tilegraph/sink-{uuid.uuid4().hex}"
+    formats.write_edges(sources.cosupply(spark, d), path, parts=4)
+    return formats.read_edges(spark, path, "parquet").filter("src BETWEEN 10 AND 19")
+
+
+def random_graph_source(spark: SparkSession, d: str) -> DataFrame:
+    generators.register(spark)
+    return spark.read.format("randgraph").options(n=64, density=0.2, seed=3, parts=3).load()
+
+
+def row_zip_min(spark: SparkSession, d: str) -> DataFrame:
+    """Rows of the matrix relaxed through vertex 0, as arrays, and their totals."""
+    m = layouts.matrix(sources.nation_trade(spark, d), NATIONS)
+    pivot = m.filter("src = 0").select(F.col("cells").alias("pivot"))
+    through = F.get("cells", F.lit(0))
+    rows = m.crossJoin(F.broadcast(pivot)).select("src", F.zip_with("cells", "pivot", lambda a, b: F.least(a, through + b)).alias("cells"))  # one row against all
+    return rows.select("src", F.aggregate(F.filter("cells", lambda x: x.isNotNull()), F.lit(0).cast("long"), lambda x, y: x + y).alias("total"))
+
+
+def sql_function(text: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        functions.register(spark)
+        return spark.sql(text)
+
+    return run
+
+
+def tile_min(spark: SparkSession, d: str) -> DataFrame:
+    functions.register(spark)
+    sources.nation_trade(spark, d).select("src", "dst", "w").createOrReplaceTempView("trade")
+    return spark.sql("SELECT src, tile_min(array(w, w + dst)) AS least FROM trade GROUP BY src")
+
+
+def neighbours(spark: SparkSession, d: str) -> DataFrame:
+    """Neighbours of each vertex from its adjacency array, by a table function."""
+    functions.register(spark)
+    layouts.adjacency(sources.nation_trade(spark, d)).select("src", F.transform("nbrs", lambda x: x["dst"]).alias("ids")).createOrReplaceTempView("adjacent")
+    return spark.sql("SELECT src, n.place, n.dst FROM adjacent, LATERAL neighbours(ids) n")
+
+
+def script(spark: SparkSession, d: str) -> DataFrame:
+    """Rounds of reachability from nation 0 as an SQL script with a loop."""
+    reach = sources.nation_trade(spark, d).filter("w < 100000").select("src", "dst").collect()  # two ids of 25 nations: 600 rows at most
+    spark.createDataFrame([tuple(r) for r in reach] or [(0, 0)], "src long, dst long").createOrReplaceTempView("cheap")
+    return spark.sql(
+        """BEGIN
+        DECLARE reached ARRAY<BIGINT> DEFAULT array(0L);
+        DECLARE held INT DEFAULT 0;
+        WHILE held < size(reached) DO
+            SET held = size(reached);
+            SET reached = (SELECT array_sort(array_union(reached, coalesce(collect_set(dst), array()))) FROM cheap WHERE array_contains(reached, src));
+        END WHILE;
+        SELECT explode(reached) AS id;
+        END"""
+    )
+
+
+def streamed(make: Callable[[DataFrame], DataFrame], mode: str, after: Callable[[DataFrame], DataFrame] = lambda df: df) -> Query:
+    """Events as a file stream, run to its end; the rows that its sink got last."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        base = f"{scratch_dir(spark)}/tilegraph/stream-{uuid.uuid4().hex}"
+        load(spark, d, "events").repartition(2).write.parquet(f"{base}/in")
+        out = make(links.source(spark, f"{base}/in"))
+        sink = lambda batch, epoch: batch.write.mode("overwrite" if mode == "complete" else "append").parquet(f"{base}/out")
+        out.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/ck").foreachBatch(sink).trigger(availableNow=True).start().awaitTermination()
+        return after(spark.read.schema(out.schema).parquet(f"{base}/out"))
+
+    return run
+
+
+def enriched(spark: SparkSession, d: str) -> DataFrame:
+    """A stream of events joined to a table that stands still: events of each market segment."""
+    customers = load(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
+    return streamed(lambda e: e.join(customers, "user_id").groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n")), "complete")(spark, d)
 
 
 def queries() -> dict[str, Query]:
@@ -362,21 +464,74 @@ def queries() -> dict[str, Query]:
         "block_size_estimate": block_size_estimate,
         "work_count": work,
         "direct_mapped_misses": direct_mapped,
-        "wl_closure_recursive_cache": measured(lambda: cache_rows("W1", [("baseline", "baseline", 64, "row"), ("recursive", "quadrant", 8, "morton")])),
-        "wl_closure_tiled_cache": measured(lambda: cache_rows("W4", [("baseline", "baseline", 64, "row"), ("tiled", "tiled", 8, "block")])),
-        "wl_layout_row_vs_block": measured(lambda: cache_rows("W3", [("row", "tiled", 8, "row"), ("block", "tiled", 8, "block")])),
-        "wl_layout_grid": measured(lambda: cache_rows("W5", [(f"{h}_{x}", h, 8, x) for h in ("tiled", "quadrant") for x in ("block", "morton")])),
-        "wl_base_case": measured(lambda: cache_rows("W6", [(f"base_{b}", "quadrant", b, "morton") for b in (2, 4, 8, 16)])),
-        "wl_sssp_cache": wl_search_cache("W9", False),
-        "wl_mst_cache": wl_search_cache("W11", True),
-        "wl_sssp_density": wl_density("W7", False),
-        "wl_mst_density": wl_density("W11", True),
-        "wl_apsp_crossover": wl_crossover,
-        "wl_matching_density": wl_matching("W12", ("linked", "random"), (20, 60, 100)),
-        "wl_matching_best": wl_matching("W13", ("array", "best"), (100,)),
-        "wl_matching_average": wl_matching("W14", ("array", "random"), tuple(range(10, 101, 10))),
-        "wl_matching_worst": wl_matching("W15", ("array", "worst"), (100,)),
-        "wl_matching_cache": wl_matching("W16", ("linked", "array", "random"), (100,), True),
+        "apsp_by_choice": chosen("e"),
+        "apsp_by_choice_sparse": chosen("u"),
+        "apsp_baseline_local": apsp("baseline", 8),
+        "apsp_tiled_generated": workloads.generated_closure("tiled", 12),
+        "apsp_tiled_copies_generated": workloads.generated_closure("tiled", 24, panel_bytes=0),
+        "apsp_waves_generated": workloads.generated_closure("waves", 15, 60, 8),
+        "apsp_quadrant_generated": workloads.generated_closure("quadrant", 12, base=12, layout="morton"),
+        "schedule_is_valid": schedules,
+        "path_listing": path_listing,
+        "negative_cycle_ids": negative_cycle_ids,
+        "sssp_settle_one": lambda s, d: paths.settle_one(materialise(sources.nation_trade(s, d), "trade"), 0),
+        "matching_recursive": matched(lambda e: match.two_stage(match.pairing(e, 2))),
+        "matching_parts": matching_parts,
+        "matching_checks": matching_checks,
+        "matching_flip": matching_flip,
+        "matching_union": matching_union,
+        "partition_adversarial": partition_adversarial,
+        "max_flow_unit": max_flow_unit,
+        "max_flow_trade": max_flow_trade,
+        "traffic_bound": traffic,
+        "tile_traffic": traffic_by_tile,
+        "call_count": lambda s, d: s.createDataFrame([(n, b, cachesim.call_count(n, b)) for n in (64, 256) for b in (4, 8, 16)], "n long, b long, calls long"),
+        "speedup_report": speedup_report,
+        "block_search": workloads.block_search,
+        "gen_digraph": lambda s, d: generators.digraph(s, 64, 0.3),
+        "gen_ideal": lambda s, d: generators.bipartite_ideal(s, 64, 4, 0.1),
+        "gen_adversarial": lambda s, d: generators.bipartite_adversarial(s, 64, 4, 0.1),
+        "gen_grid": lambda s, d: generators.grid(s, 12, 9),
+        "src_formats": formats_agree,
+        "src_random_graph": random_graph_source,
+        "sink_roundtrip": sink_roundtrip,
+        "nation_trade_edges": sources.nation_trade,
+        "near_pairs": lambda s, d: sources.near(s, d).select("src", "dst", "w"),
+        "row_zip_min": row_zip_min,
+        "udf_morton": sql_function("SELECT id AS i, morton_code(id DIV 8, id % 8) AS code FROM range(64)"),
+        "udf_block_size": sql_function("SELECT s.size, block_size(s.size, 4, 8) AS block FROM VALUES (1024L), (32768L), (1048576L) s(size)"),
+        "udaf_tile_min": tile_min,
+        "udtf_tiled_calls": sql_function("SELECT step, phase, count(*) AS calls FROM tiled_calls(4) GROUP BY step, phase"),
+        "udtf_quadrant_calls": sql_function("SELECT max(wave) AS waves, count(*) AS calls FROM quadrant_calls(4)"),
+        "udtf_neighbours": neighbours,
+        "script_reach": script,
+        "stream_links": streamed(lambda e: links.newest(links.links(e, 150)), "complete"),
+        "stream_windows": streamed(lambda e: links.windowed(e, size="1 day"), "complete"),
+        "stream_dedup": streamed(lambda e: links.once(e.unionByName(e)).select("event_id", "user_id"), "append"),
+        "stream_latest_link": streamed(lambda e: links.latest(links.links(e, 150)), "update", links.last_of),
+        "stream_join": enriched,
+        "stream_pairs": streamed(links.paired, "append"),
+        "wl_closure_recursive_cache": workloads.closure_misses("W1", [("baseline", "baseline", 64, "row"), ("recursive", "quadrant", 8, "morton")]),
+        "wl_closure_speedup": workloads.timed_closures,
+        "wl_closure_tiled_cache": workloads.closure_misses("W4", [("baseline", "baseline", 64, "row"), ("tiled", "tiled", 8, "block")]),
+        "wl_layout_row_vs_block": workloads.closure_misses("W3", [("row_8", "tiled", 8, "row"), ("block_8", "tiled", 8, "block"), ("block_16", "tiled", 16, "block")]),
+        "wl_layout_grid": workloads.closure_misses("W5", [(f"{h}_{x}", h, 8, x) for h in ("tiled", "quadrant") for x in ("block", "morton")]),
+        "wl_base_case": workloads.closure_misses("W6", [(f"base_{b}", "quadrant", b, "morton") for b in (1, 2, 4, 8, 16)]),
+        "wl_sssp_cache": workloads.search_misses("W9", False),
+        "wl_mst_cache": workloads.search_misses("W11", True),
+        "wl_sssp_density": workloads.search_density("W7", False, 256, (10, 30, 50, 70, 90)),
+        "wl_sssp_large": workloads.search_density("W8", False, 1024, (10,)),
+        "wl_mst_density": workloads.search_density("W11", True, 96, (10, 30, 50, 70, 90)),
+        "wl_apsp_crossover": workloads.crossover(),
+        "wl_matching_density": workloads.matching_density("W12", workloads.CHECKED),
+        "wl_matching_best": workloads.matching_planted("W13", False, ("matched", "edges", "local", "fewer_scans")),
+        "wl_matching_average": workloads.matching_average("W14", workloads.CHECKED),
+        "wl_matching_worst": workloads.matching_planted("W15", True, ("edges", "local", "scans_ppm")),
+        "wl_matching_scans": workloads.matching_average("W14", ("scans", "scans_ppm", "local")),
+        "wl_matching_cache": workloads.matching_misses("W16"),
+        "app_link_state": app_link_state,
+        "app_near_clusters": app_near_clusters,
+        "app_cube_plan": app_cube_plan,
         "app_reachability": app_reachability,
     }
     return out | {key: relational(key) for key in surface.QUERIES}
@@ -395,7 +550,10 @@ def oracle_sql() -> dict[str, str]:
     out |= {k: tree for k in ("mst_prim", "mst_prim_linked", "mst_prim_matrix", "mst_boruvka", "mst_partitioned")}
     out |= {k: o.HALL for k in ("matching_baseline", "matching_array", "matching_two_stage", "matching_layered")}
     out |= {
-        "apsp_layout_agree": o.closure("e", 5, "SELECT layout, count(*) AS cells, sum(d)::BIGINT AS total FROM {last}, (SELECT unnest(['row', 'block', 'morton']) AS layout) GROUP BY layout"),
+        "apsp_layout_agree": o.closure("e", 5, "SELECT method, layout, count(*) AS cells, sum(d)::BIGINT AS total FROM {last}, (SELECT unnest(['row', 'block', 'morton']) AS layout), (SELECT unnest(['tiled', 'quadrant']) AS method) GROUP BY method, layout"),
+        "apsp_by_choice": trade,
+        "apsp_baseline_local": trade,
+        "apsp_by_choice_sparse": o.closure("u", 8, "SELECT s AS src, t AS dst, d AS dist FROM {last}"),
         "apsp_choice": o.with_graphs("eu", "SELECT *, CASE WHEN density_ppm >= 200000 THEN 'closure' ELSE 'sources' END AS method FROM (" + " UNION ALL ".join(f"SELECT '{g}' AS graph, n, m AS e, floor(m * 1000000 / (n * (n - 1)))::BIGINT AS density_ppm FROM (SELECT count(*) AS n FROM (SELECT src FROM {g} UNION SELECT dst FROM {g})), (SELECT count(*) AS m FROM {g})" for g in "eu") + ")"),
         "reachability": o.closure("e", 5, "SELECT s AS src, t AS dst FROM {last}", " WHERE w < 150000"),
         "bottleneck_paths": o.minimax("SELECT s AS src, t AS dst, d AS rank FROM {last} WHERE s < t"),
@@ -421,8 +579,8 @@ def oracle_sql() -> dict[str, str]:
         "layout_positions": "SELECT br::INTEGER AS br, bc::INTEGER AS bc, br::BIGINT AS row_pos, (br * 8 + bc)::BIGINT AS block_pos, ((br & 1) * 2 + (br & 2) * 4 + (br & 4) * 8 + (bc & 1) + (bc & 2) * 2 + (bc & 4) * 4)::BIGINT AS morton_pos FROM (SELECT range AS br FROM range(8)), (SELECT range AS bc FROM range(8))",
         "padding_plan": "SELECT scheme, n, b, p AS n_padded, p * p - n * n AS extra_cells FROM (SELECT scheme, n::BIGINT AS n, b::BIGINT AS b, (b * CASE scheme WHEN 'tiled' THEN ceil(n / b) ELSE pow(2, ceil(log2(ceil(n / b)))) END)::BIGINT AS p FROM (SELECT unnest([25, 100, 33]) AS n, unnest([4, 8, 8]) AS b), (SELECT unnest(['tiled', 'recursive']) AS scheme))",
         "work_count": "SELECT n::BIGINT AS n, b::BIGINT AS b, ((n // b) * (n // b) * (n // b))::BIGINT AS tile_calls, ((pow(8, log2(n // b) + 1) - 1) / 7)::BIGINT AS calls, (3 * n * n * n // b)::BIGINT AS elements, (n * n * n)::BIGINT AS relaxations FROM (SELECT unnest([64, 256, 1024])::BIGINT AS n), (SELECT unnest([8, 16, 32])::BIGINT AS b)",
-        "direct_mapped_misses": o.with_graphs("u", "SELECT seq, addr FROM (SELECT *, lag(line) OVER (PARTITION BY line % 64 ORDER BY seq) AS last FROM (SELECT src * 1000 + dst AS seq, w * 8 AS addr, w * 8 // 64 AS line FROM u)) WHERE last IS NULL OR last <> line"),
     }
+    out |= oracles.workloads()
     for key, (names, text, other) in surface.QUERIES.items():
         out[key] = o.with_graphs(names, other or text) if names else (other or text)
     return out

@@ -46,14 +46,14 @@ def user_transition(spark: SparkSession, sf_dir: str) -> DataFrame:
     return normalise(joined.select(F.col("user_id").alias("src"), "dst", "w"))
 
 
-def near(spark: SparkSession, sf_dir: str, limit: int, most_ids: int | None = None) -> DataFrame:
-    """Vectors within a squared distance of each other (components in thousandths), src < dst."""
-    v = load(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(x * 1000 + 0.5)).alias("v"))
-    if most_ids is not None:
-        v = v.filter(F.col("vec_id") < most_ids)
-    other = v.select(F.col("vec_id").alias("dst"), F.col("v").alias("u"))
+def near(spark: SparkSession, sf_dir: str, limit: int | None = None) -> DataFrame:
+    """Squared distances (components in thousandths) of the query vectors, those whose id 100 divides, to all others; below a limit, if given."""
+    whole = F.transform("embedding", lambda x: F.floor(x.cast("double") * 1000 + 0.5))
+    v = load(spark, sf_dir, "embeddings").select("vec_id", F.col("label").alias("dst_label"), whole.alias("v"))
+    queries = v.filter("vec_id % 100 = 0").select(F.col("vec_id").alias("src"), F.col("dst_label").alias("src_label"), F.col("v").alias("u"))
     square = F.aggregate(F.zip_with("v", "u", lambda a, b: (a - b) * (a - b)), F.lit(0).cast("long"), lambda a, b: a + b)
-    return v.join(other, F.col("vec_id") < F.col("dst")).select(F.col("vec_id").alias("src"), "dst", square.alias("w")).filter(F.col("w") < limit)
+    found = v.join(queries, F.col("vec_id") != F.col("src")).select("src", F.col("vec_id").alias("dst"), square.alias("w"), "src_label", "dst_label")
+    return found if limit is None else found.filter(F.col("w") < limit)
 
 
 def customer_part(spark: SparkSession, sf_dir: str, least_quantity: int = 0) -> DataFrame:
@@ -70,11 +70,6 @@ def supplier_brand_small(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("l", F.dense_rank().over(Window.orderBy("kind")).cast("long").alias("r"))
 
 
-def region_nation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    n = load(spark, sf_dir, "nation")
-    return n.select(F.col("n_regionkey").cast("long").alias("l"), F.col("n_nationkey").cast("long").alias("r"))
-
-
 def page_link(spark: SparkSession, sf_dir: str) -> DataFrame:
     p = load(spark, sf_dir, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('<a href="([^"]*)"'), 1)).alias("href"))
     return p.distinct()

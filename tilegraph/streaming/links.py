@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -41,6 +42,35 @@ def newest(stream: DataFrame) -> DataFrame:
     return stream.groupBy("src", "dst").agg(F.max_by("w", F.struct("ts", "event_id")).alias("w"))
 
 
+def latest(stream: DataFrame, late: str = "1 day") -> DataFrame:
+    """The newest cost of each link whenever it changes, from state of our own: one (ts, event_id, w) a link."""
+
+    def step(key, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        held = state.get if state.exists else None
+        for batch in batches:
+            for ts, event, w in zip(batch["ts"], batch["event_id"], batch["w"]):
+                new = (int(pd.Timestamp(ts).value), int(event), int(w))
+                held = new if held is None or new[:2] > tuple(held[:2]) else tuple(held)
+        state.update(held)
+        yield pd.DataFrame({"src": [key[0]], "dst": [key[1]], "at": [held[0]], "event_id": [held[1]], "w": [held[2]]})
+
+    watched = stream.withWatermark("ts", late)
+    return watched.groupBy("src", "dst").applyInPandasWithState(step, "src long, dst long, at long, event_id long, w long", "at long, event_id long, w long", "update", "NoTimeout")
+
+
+def last_of(rows: DataFrame) -> DataFrame:
+    """Of the updates that latest() gave, the last for each link."""
+    return rows.groupBy("src", "dst").agg(F.max_by("w", F.struct("at", "event_id")).alias("w"))
+
+
+def paired(events: DataFrame, late: str = "1 hour") -> DataFrame:
+    """Events of one user less than ten minutes apart: a stream joined to itself on an interval, state bounded by the watermark."""
+    a = events.withWatermark("ts", late).select(F.col("user_id"), F.col("event_id").alias("a"), F.col("ts").alias("ts_a"))
+    b = events.withWatermark("ts", late).select(F.col("user_id").alias("user_b"), F.col("event_id").alias("b"), F.col("ts").alias("ts_b"))
+    near = (F.col("user_id") == F.col("user_b")) & (F.col("ts_b") > F.col("ts_a")) & (F.col("ts_b") <= F.col("ts_a") + F.expr("INTERVAL 10 MINUTES"))
+    return a.join(b, near).select("user_id", "a", "b")
+
+
 def routes(stream: DataFrame, root: int, sink: Callable[[DataFrame, int], None], checkpoint: str):
     """After each exchange of link states: all distances from root over the newest costs."""
 
