@@ -3,9 +3,11 @@
 Every line is a sequence of tokens; tokens with a digit become a wildcard. The tree has a fixed
 depth: the first level is the number of tokens, the next ones the leading tokens, and a leaf holds
 the lines that agree on those. In a leaf with several different lines, the most frequent token at
-each place makes the leaf's template; lines that agree with it in SIMILAR of the places behind the
+each place makes the leaf's template; lines that agree with it in SIMILAR per cent of the places behind the
 leading tokens belong to it, the differing places being variable fields. The lines left over form further
-groups, in the order of their hashes: each joins the first one before it that leads a group and is as SIMILAR, or leads a group itself.
+families: lines as SIMILAR to each other, directly or through others. Two such lines differ in few of the open places, so
+of as many spans and one more they have one in common at least: only lines with a common span are compared,
+and of those each with a few (1, 2, 4 ...) at a time until no span holds lines of two families that weren't.
 A template with lines in two documents or more recurs: its lines stay in the document with the
 smallest id and are dropped from the others. Lines of fewer than LEAST_TOKENS tokens stay.
 
@@ -21,12 +23,12 @@ without_recurring(), which may have any names but those that begin with "_".
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tilegraph.llm.common import SPACE, join_bounded, materialise
+from tilegraph.llm.common import SPACE, components, drop, join_bounded, materialise
 
-DEPTH, LEAST_TOKENS, SIMILAR = 4, 3, 0.7
+DEPTH, LEAST_TOKENS, SIMILAR = 4, 3, 70
 FIELD = "<*>"
 
 
@@ -49,26 +51,62 @@ def hashed(lines: DataFrame) -> DataFrame:
 def alike(a: Column, b: Column) -> Column:
     """Whether two lines of a leaf agree in SIMILAR of the places that the tree leaves open."""
     same = F.size(F.filter(F.zip_with(a, b, lambda x, y: x == y), lambda x: x))
-    lead = F.least(F.size(a), F.lit(DEPTH))  # equal by the tree alone
-    return same - lead >= SIMILAR * (F.size(a) - lead)
+    return same - lead_of(a) >= F.size(a) - lead_of(a) - most_differing(a)
+
+
+def lead_of(tokens: Column) -> Column:
+    return F.least(F.size(tokens), F.lit(DEPTH))  # equal by the tree alone
+
+
+def most_differing(tokens: Column) -> Column:
+    return F.floor((100 - SIMILAR) * (F.size(tokens) - lead_of(tokens)) / 100).cast("int")
+
+
+def families(lines: DataFrame) -> DataFrame:
+    """Rows (line, template) of those of the lines (leaf, line, tokens) that are alike to others; template: the family's smallest line."""
+    t = F.col("tokens")
+    open_places, spans = F.size(t) - lead_of(t), most_differing(t) + 1
+    edge = lambda k: F.floor(k * open_places / spans).cast("int")
+    keys = F.transform(F.sequence(F.lit(0), spans - 1), lambda k: F.xxhash64("leaf", k, F.slice(t, lead_of(t) + 1 + edge(k), edge(k + 1) - edge(k))))
+    keyed = lines.select("line", F.explode(keys).alias("key"))
+    left = materialise(keyed.join(keyed.groupBy("key").count().filter("count > 1").select("key"), "key", "left_semi"), "spans")
+    mine = lines.select(F.col("line").alias("a"), F.col("tokens").alias("x"))
+    other = lines.select(F.col("line").alias("b"), F.col("tokens").alias("y"))
+    links, labels, most = None, None, 1
+    while True:
+        at = left if labels is None else left.join(labels.withColumnRenamed("cid", "line"), "line", "left")
+        at = at.withColumn("label", F.col("line") if labels is None else F.coalesce("label", "line"))
+        several = at.groupBy("key").agg(F.min("label").alias("p"), F.max("label").alias("q")).filter("p < q").select("key")
+        at = materialise(at.join(several, "key", "left_semi"), "open")
+        if at.isEmpty():
+            return labels.select(F.col("cid").alias("line"), F.col("label").alias("template")) if labels is not None else lines.limit(0).select("line", F.col("line").alias("template"))
+        place = F.row_number().over(Window.partitionBy("key").orderBy("line"))
+        first = materialise(at.withColumn("place", place).filter(F.col("place") <= most).select("key", F.col("line").alias("b"), F.col("label").alias("label_b")), "first")
+        pairs = at.join(first, "key").filter("label <> label_b").select(F.col("line").alias("a"), "b").distinct()
+        new = materialise(pairs.join(mine, "a").join(other, "b").filter(alike(F.col("x"), F.col("y"))).select("a", "b"), "links")
+        links = new if links is None else links.unionByName(new)
+        labels, most = components(links), 2 * most
+        drop(left)
+        left = materialise(at.join(first.select("key", F.col("b").alias("line")), ["key", "line"], "left_anti").select("key", "line"), "spans")
+        drop(at)
+        drop(first)
 
 
 def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
     """Rows (leaf, line, template) of lines that share a template with others; leaves with several lines only."""
     crowded = seen.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("leaf")
     places = materialise(seen.join(crowded, "leaf", "left_semi").select(F.col("first").alias("_id"), F.col("at").alias("_at")).distinct(), "places")
-    variants = hashed(join_bounded(plain_lines(docs), places, ["_id", "_at"], "left_semi", 1_000_000))
+    variants = hashed(join_bounded(plain_lines(docs), places, ["_id", "_at"], "left_semi"))
     variants = materialise(variants.groupBy("leaf", "line").agg(F.first("tokens").alias("tokens")), "variants")
+    drop(places)
     counts = variants.select("leaf", F.posexplode("tokens").alias("i", "token")).groupBy("leaf", "i", "token").count()
     common = counts.groupBy("leaf", "i").agg(F.max_by("token", F.struct("count", "token")).alias("token"))
     template = common.groupBy("leaf").agg(F.transform(F.sort_array(F.collect_list(F.struct("i", "token"))), lambda x: x["token"]).alias("template"))
     judged = materialise(variants.join(template, "leaf").withColumn("agrees", alike(F.col("tokens"), F.col("template"))).drop("template"), "judged")
-    every = judged.filter("NOT agrees").groupBy("leaf").agg(F.sort_array(F.collect_list(F.struct("line", "tokens"))).alias("all")).filter(F.size("all") > 1)
-    leads = F.aggregate("all", F.slice("all", 1, 1), lambda led, x: F.when(F.exists(led, lambda y: alike(x["tokens"], y["tokens"])), led).otherwise(F.concat(led, F.array(x))))
-    grouped = every.withColumn("led", leads).select("leaf", "led", F.explode("all").alias("x"))
-    first = F.get(F.filter("led", lambda y: alike(F.col("x")["tokens"], y["tokens"])), F.lit(0))
-    others = grouped.select("leaf", F.col("x")["line"].alias("line"), first["line"].alias("template"))
-    return judged.filter("agrees").select("leaf", "line", F.col("leaf").alias("template")).unionByName(others)
+    drop(variants)
+    others = judged.filter("NOT agrees")
+    found = families(others).join(others.select("line", "leaf"), "line").select("leaf", "line", "template")
+    return judged.filter("agrees").select("leaf", "line", F.col("leaf").alias("template")).unionByName(found)
 
 
 def recurring(docs: DataFrame) -> DataFrame:
@@ -79,14 +117,14 @@ def recurring(docs: DataFrame) -> DataFrame:
     known = seen.join(own, ["leaf", "line"], "left").withColumn("template", F.coalesce("template", "line")).withColumn("general", F.coalesce("general", F.lit(False)))
     spread = known.groupBy("leaf", "general", "template").agg(F.min("first").alias("keeper"), F.max("last").alias("other")).filter("keeper < other").drop("other")
     again = materialise(known.join(spread, ["leaf", "general", "template"]).filter("last > keeper").select("leaf", "line", "keeper"), "recurring")
-    return join_bounded(lines, again, ["leaf", "line"], "inner", 1_000_000).filter("_id > keeper").select("_id", "_at")
+    return join_bounded(lines, again, ["leaf", "line"], "inner").filter("_id > keeper").select("_id", "_at")
 
 
 def without_recurring(docs: DataFrame) -> DataFrame:
     """The rows of docs, their texts without recurring lines; adds _lines and _dropped (counts)."""
     places = recurring(docs).groupBy("_id").agg(F.collect_set("_at").alias("_places"))
     places = materialise(places, "places")
-    df = join_bounded(docs.withColumn("_id", F.col("doc_id")), places, ["_id"], "left", 200_000)
+    df = join_bounded(docs.withColumn("_id", F.col("doc_id")), places, ["_id"], "left")
     lines = F.split("text", "\n")
     df = df.withColumn("_all", lines)
     kept = F.array_except(F.sequence(F.lit(0), F.size("_all") - 1), F.col("_places"))
