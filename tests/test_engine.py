@@ -47,6 +47,7 @@ def test_forests_agree(spark):
     expected = rows(trees.prim(e), "u", "v", "w")
     assert rows(trees.boruvka(e), "u", "v", "w") == expected
     assert rows(trees.partitioned(e, 3), "u", "v", "w") == expected
+    assert rows(trees.partitioned(e, 9, 2), "u", "v", "w") == expected
 
 
 def test_matchings_agree_and_are_covered(spark):
@@ -57,6 +58,7 @@ def test_matchings_agree_and_are_covered(spark):
     assert match.cover(e, m).count() == n
     for parted in (match.pairing(e), match.arbitrary(e), match.adversarial(e)):
         assert match.two_stage(parted).count() == n
+    assert match.two_stage(match.pairing(e), most_edges=0).count() == n
     assert match.layered(e).count() == n
     assert match.is_maximal(e, match.greedy(e))
 
@@ -176,3 +178,15 @@ def test_experiments_move_as_reported(spark):
 def test_same_rows(spark):
     a = spark.createDataFrame([(1,), (1,), (2,)], "x long")
     assert graph.same(a, a.orderBy(F.desc("x"))) and not graph.same(a, a.distinct())
+
+
+def test_places_and_sizes(spark):
+    rng = random.Random(4)
+    e = spark.createDataFrame([(a, b, rng.randint(0, 4)) for a in range(12) for b in range(a + 1, 12)], "src long, dst long, w long")
+    ordered = sorted(rows(e, "w", "src", "dst"))
+    assert rows(graph.rank_edges(e), "rank", "w", "src", "dst") == [(k, *x) for k, x in enumerate(ordered, 1)]
+    ids = spark.createDataFrame([(x,) for x in range(3, 33, 3)], "id long")
+    assert [t for _, t in rows(graph.tiles_of(ids, "id", 4, "tile"), "id", "tile")] == [1, 1, 1, 2, 2, 2, 3, 3, 4, 4]
+    with pytest.raises(ValueError):
+        graph.for_one_task(ids, 9)
+    assert graph.density_ppm(spark.createDataFrame([(1, 1), (1, 2), (2, 1)], "l long, r long"), "bipartite").first()["density_ppm"] == 750_000

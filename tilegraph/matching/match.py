@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tilegraph.graph import for_one_task
 from tilegraph.session import drop, materialise
 
 MATCHING = "l long, r long"
@@ -130,7 +131,7 @@ def _run(frame: pd.DataFrame, linked: bool) -> pd.DataFrame:
 
 def whole(edges: DataFrame, start: DataFrame | None = None, linked: bool = False) -> DataFrame:
     """Augments a start to a maximum matching in one task; start is a matching (l, r) of edges."""
-    rows = edges.select("l", "r")
+    rows = for_one_task(edges.select("l", "r"))
     if start is not None:
         rows = rows.join(start.select("l", "r", F.lit(True).alias("start")), ["l", "r"], "left").withColumn("start", F.coalesce("start", F.lit(False)))
     return rows.groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _run(g, linked), MATCHING)
@@ -201,9 +202,10 @@ def local_stage(parted: DataFrame) -> DataFrame:
     return inner.groupBy("part").applyInPandas(lambda g: _run(g, False), MATCHING)
 
 
-def two_stage(parted: DataFrame) -> DataFrame:
-    """Parts first, then augmentation over all edges from there."""
-    return whole(parted.select("l", "r"), materialise(local_stage(parted), "start"))
+def two_stage(parted: DataFrame, most_edges: int = 50_000_000) -> DataFrame:
+    """Parts first, then augmentation over all edges from there: in one task up to most_edges (counted), by layered rounds beyond."""
+    start, edges = materialise(local_stage(parted), "start"), parted.select("l", "r")
+    return layered(edges, start) if edges.limit(most_edges + 1).count() > most_edges else whole(edges, start)
 
 
 def greedy(edges: DataFrame) -> DataFrame:
@@ -281,6 +283,7 @@ def cover(edges: DataFrame, m: DataFrame) -> DataFrame:
         new = materialise(reached.union(right.join(m, "r").select("l")).distinct(), "reached")
         if new.count() == reached.count():
             break
+        drop(reached)
         reached = new
     left = e.select("l").distinct().join(reached, "l", "left_anti").select(F.lit("l").alias("side"), F.col("l").alias("id"))
     return left.unionByName(right.select(F.lit("r").alias("side"), F.col("r").alias("id")))

@@ -9,8 +9,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tilegraph.graph import for_one_task
 from tilegraph.paths import local
-from tilegraph.session import materialise
+from tilegraph.session import drop, materialise
 
 TREE = "u long, v long, w long"
 
@@ -27,20 +28,27 @@ def _forest(frame: pd.DataFrame, kind: str, queue: str) -> pd.DataFrame:
 
 
 def prim(edges: DataFrame, kind: str = "array", queue: str = "lazy") -> DataFrame:
-    """Prim's search in one task, restarted for each component."""
-    return edges.select("src", "dst", "w").groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _forest(g, kind, queue), TREE)
+    """Prim's search in one task, restarted for each component; graphs that don't fit one are refused."""
+    return for_one_task(edges.select("src", "dst", "w")).groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _forest(g, kind, queue), TREE)
 
 
-def partitioned(edges: DataFrame, parts: int = 8) -> DataFrame:
-    """Forests of edge partitions first; an edge that no part's forest keeps is in no forest of the whole."""
+def partitioned(edges: DataFrame, parts: int = 8, fan: int = 8) -> DataFrame:
+    """Forests of edge partitions first; an edge that no part's forest keeps is in no forest of the whole.
+
+    What the parts keep is dealt to a fan-th as many parts, and so on down to one: a task holds at
+    most fan forests, of less than a vertex an edge.
+    """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         frames = [b for b in batches if len(b)]
         if frames:
             yield _forest(pd.concat(frames), "array", "lazy")
 
-    kept = edges.select("src", "dst", "w").repartition(parts, "src", "dst").mapInPandas(run, TREE)
-    return prim(kept.select(F.col("u").alias("src"), F.col("v").alias("dst"), "w"))
+    kept = edges.select("src", "dst", "w")
+    while parts > 1:
+        kept = kept.repartition(parts, "src", "dst").mapInPandas(run, TREE).select(F.col("u").alias("src"), F.col("v").alias("dst"), "w")
+        parts = parts // fan
+    return kept.groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _forest(g, "array", "lazy"), TREE)
 
 
 def boruvka(edges: DataFrame) -> DataFrame:
@@ -68,7 +76,9 @@ def boruvka(edges: DataFrame) -> DataFrame:
             point = jump.select("c", F.col("new").alias("to"))
             if not moved:
                 break
-        comp = materialise(comp.join(point, "c", "left").select("id", F.coalesce("to", "c").alias("c")), "components")
+        wider = materialise(comp.join(point, "c", "left").select("id", F.coalesce("to", "c").alias("c")), "components")
+        drop(comp)
+        comp = wider
     empty = edges.sparkSession.createDataFrame([], TREE)
     return empty if tree is None else materialise(tree, "tree")
 
@@ -80,9 +90,11 @@ def components(edges: DataFrame) -> DataFrame:
     while True:
         near = both.join(label.select(F.col("id").alias("dst"), "component"), "dst").groupBy(F.col("src").alias("id")).agg(F.min("component").alias("near"))
         new = materialise(label.join(near, "id").select("id", F.least("component", "near").alias("component"), F.col("component").alias("was")), "labels")
-        label = new.select("id", "component")
+        drop(label)
+        label = new
         if new.filter("component < was").isEmpty():
-            return label
+            drop(both)
+            return new.select("id", "component")
 
 
 def forest_by_component(edges: DataFrame) -> DataFrame:

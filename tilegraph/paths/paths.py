@@ -9,13 +9,14 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from tilegraph.graph import for_one_task
 from tilegraph.layouts.layouts import adjacency
 from tilegraph.paths import local
 from tilegraph.session import drop, materialise
 
 
 def single_source(edges: DataFrame, source: int, kind: str = "array", queue: str = "lazy") -> DataFrame:
-    """(id, dist) by Dijkstra in one task; for graphs that fit an executor (16 bytes an edge)."""
+    """(id, dist) by Dijkstra in one task; for graphs that fit an executor (16 bytes an edge), others are refused."""
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
         ids = np.unique(np.concatenate([group["src"], group["dst"], [source]]))
@@ -24,16 +25,16 @@ def single_source(edges: DataFrame, source: int, kind: str = "array", queue: str
         labels, _ = local.fastest(g, at[source], False, local.QUEUES[queue])
         return pd.DataFrame({"id": ids[list(labels)], "dist": list(labels.values())})
 
-    return edges.select("src", "dst", "w").groupBy(F.lit("all").alias("g")).applyInPandas(run, "id long, dist long")
+    return for_one_task(edges.select("src", "dst", "w")).groupBy(F.lit("all").alias("g")).applyInPandas(run, "id long, dist long")
 
 
-def all_pairs(edges: DataFrame, sources: DataFrame, parts: int = 8, most_edges: int = 50_000_000) -> DataFrame:
+def all_pairs(edges: DataFrame, sources: DataFrame, parts: int | None = None, most_edges: int = 50_000_000) -> DataFrame:
     """(src, dst, dist) by a search from each source (rows id); the edges go to every task.
 
     More than most_edges edges are refused: use bucketed() for each source then.
     """
-    if edges.limit(most_edges + 1).count() > most_edges:
-        raise ValueError("too many edges to send to each task")
+    parts = parts or int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    for_one_task(edges, most_edges)
     packed = edges.groupBy(F.lit(0).alias("g")).agg(F.collect_list("src").alias("s"), F.collect_list("dst").alias("d"), F.collect_list("w").alias("w"))
     dealt = sources.select("id").withColumn("part", F.pmod(F.xxhash64("id"), F.lit(parts)))
 
@@ -94,11 +95,16 @@ def bellman_ford(edges: DataFrame, source: int, most: int | None = None) -> Data
 
 
 def bucketed(edges: DataFrame, source: int, width: int | None = None) -> DataFrame:
-    """Settles together all labels below the smallest open one plus the least weight (or plus width)."""
+    """Settles together all labels below the smallest open one plus the least weight (or plus width, the mean weight by default).
+
+    Labels inside a width may improve later and are opened again; a wider bucket trades such repeats for rounds.
+    """
+    if width is None:
+        width = int(edges.agg(F.avg("w")).first()[0] or 0)
 
     def settle(labels: DataFrame, reach: int):
         low = labels.filter("open").agg(F.min("dist")).first()[0]
-        return None if low is None else F.col("dist") <= low + max(reach, width or 0)
+        return None if low is None else F.col("dist") <= low + max(reach, width)
 
     return rounds(edges, source, settle)
 
@@ -226,4 +232,4 @@ def depth_first(edges: DataFrame, source: int) -> DataFrame:
                 stack += sorted(nbrs.get(v, []), reverse=True)
         return pd.DataFrame({"id": order, "visit": range(len(order))})
 
-    return edges.select("src", "dst").groupBy(F.lit("all").alias("g")).applyInPandas(run, "id long, visit long")
+    return for_one_task(edges.select("src", "dst")).groupBy(F.lit("all").alias("g")).applyInPandas(run, "id long, visit long")

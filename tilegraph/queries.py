@@ -421,7 +421,7 @@ def queries() -> dict[str, Query]:
         "sssp_matrix": sssp(paths.single_source, kind="matrix"),
         "sssp_indexed_heap": sssp(paths.single_source, queue="indexed"),
         "sssp_scan_queue": sssp(paths.single_source, queue="scan"),
-        "sssp_bucketed": sssp(paths.bucketed, width=50),
+        "sssp_bucketed": sssp(paths.bucketed),
         "sssp_bellman_ford": sssp(paths.bellman_ford),
         "sssp_multi": partial(sssp_multi, only="id < 10"),
         "sssp_multi_whole": sssp_multi,
@@ -458,6 +458,9 @@ def queries() -> dict[str, Query]:
         "repr_roundtrip": repr_roundtrip,
         "repr_size": lambda s, d: layouts.sizes(sources.nation_trade(s, d), NATIONS),
         "repr_csr": csr,
+        "csr_offsets": csr,
+        "edge_rank": lambda s, d: graph.rank_edges(sources.cosupply(s, d)),
+        "vertex_quarters": lambda s, d: graph.tiles_of(GRAPHS["b"](s, d).select("l").distinct(), "l", 4, "quarter"),
         "edges_normalised": lambda s, d: graph.normalise(sources.user_transition(s, d), directed=False),
         "layout_positions": layout_positions,
         "padding_plan": padding_plan,
@@ -534,7 +537,7 @@ def queries() -> dict[str, Query]:
         "app_cube_plan": app_cube_plan,
         "app_reachability": app_reachability,
     }
-    return out | {key: relational(key) for key in surface.QUERIES}
+    return {key: relational(key) for key in surface.QUERIES} | out
 
 
 def oracle_sql() -> dict[str, str]:
