@@ -44,6 +44,14 @@ def test_plan_has_pushdown_and_no_product(spark):
     assert report.nodes(df)["CartesianProduct"] == 0
 
 
+def test_what_a_plan_moves(spark):
+    df = spark.range(1000).withColumn("k", F.col("id") % 7)
+    assert report.moved(df) == {"rows": 1000, "shuffled": 0, "broadcast": 0, "spilled": 0}
+    assert report.moved(df.groupBy("k").count())["shuffled"] > 0
+    few = spark.range(7).withColumnRenamed("id", "k")
+    assert report.moved(df.join(F.broadcast(few), "k"))["broadcast"] > 0
+
+
 def test_stream_equals_batch(spark, tmp_path):
     batch = spark.read.parquet(EVENTS)
     folder = f"file://{tmp_path}/events"

@@ -203,6 +203,14 @@ def workloads() -> dict[str, str]:
         "stream_latest_link": NEWEST,
         "stream_windows": "SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2",
         "stream_dedup": "SELECT event_id, user_id FROM events",
+        "stream_late": "SELECT count(*) AS sent, count(*) AS passed, 0::BIGINT AS late_at_first, count(*) FILTER (WHERE ts < TIMESTAMP '2024-01-03') AS late FROM events",
+        "spark_traffic": with_graphs("e", "SELECT \"join\", \"join\" = 'merge' AS shuffles, \"join\" = 'broadcast' AS broadcasts, (SELECT count(*) FROM e) AS rows FROM (SELECT unnest(['broadcast', 'merge']) AS \"join\")"),
+        "matching_cover": with_graphs("f", "SELECT 'l' AS side, count(DISTINCT l) AS count FROM f"),
+        "dfs_order": with_graphs("u", "").replace("WITH", "WITH RECURSIVE", 1).rstrip() + """, a AS MATERIALIZED (SELECT src, list(dst ORDER BY dst DESC) AS nbrs FROM u GROUP BY src),
+        w(k, stack, seen) AS (SELECT 0, [0::BIGINT], []::BIGINT[] UNION ALL SELECT k + 1,
+        CASE WHEN list_contains(seen, stack[-1]) THEN stack[:-2] ELSE list_concat(stack[:-2], list_filter(coalesce(nbrs, []), lambda x: NOT list_contains(seen, x))) END,
+        CASE WHEN list_contains(seen, stack[-1]) THEN seen ELSE list_append(seen, stack[-1]) END FROM w LEFT JOIN a ON src = stack[-1] WHERE len(stack) > 0)
+        SELECT unnest(seen) AS id, (generate_subscripts(seen, 1) - 1)::BIGINT AS visit FROM (SELECT seen FROM w ORDER BY k DESC LIMIT 1)""",
         "stream_join": "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1",
         "stream_pairs": "SELECT x.user_id, x.event_id AS a, y.event_id AS b FROM events x JOIN events y ON x.user_id = y.user_id AND y.ts > x.ts AND y.ts <= x.ts + INTERVAL 10 MINUTE",
         "wl_sssp_density": search_rows("W7", 256, (10, 30, 50, 70, 90)),

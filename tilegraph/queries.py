@@ -20,6 +20,7 @@ from tilegraph.measure import cachesim
 from tilegraph.mst import trees
 from tilegraph.operators import surface
 from tilegraph.paths import paths
+from tilegraph.plans import report
 from tilegraph.session import materialise, scratch_dir
 from tilegraph.sources import edges as sources
 from tilegraph.sources import formats, generators
@@ -395,6 +396,28 @@ def streamed(make: Callable[[DataFrame], DataFrame], mode: str, after: Callable[
     return run
 
 
+def late_rows(spark: SparkSession, d: str) -> DataFrame:
+    """A stream whose second file is behind the watermark that the first one leaves: rows that pass, and rows that come too late."""
+    base = f"{scratch_dir(spark)}/tilegraph/stream-{uuid.uuid4().hex}"
+    events = load(spark, d, "events")
+    again = events.filter("ts < TIMESTAMP_NTZ'2024-01-03 00:00:00'").withColumn("event_id", F.col("event_id") + 10_000_000)
+    events.coalesce(1).write.mode("append").parquet(f"{base}/in")
+    first = spark.read.parquet(f"{base}/in").count()
+    query = links.run(links.once(links.source(spark, f"{base}/in")), f"{base}/out", f"{base}/ck")
+    again.coalesce(1).write.mode("append").parquet(f"{base}/in")
+    late = links.dropped(links.run(links.once(links.source(spark, f"{base}/in")), f"{base}/out", f"{base}/ck"))
+    passed = spark.read.parquet(f"{base}/out").count()
+    return spark.createDataFrame([(first, passed, links.dropped(query), late)], "sent long, passed long, late_at_first long, late long")
+
+
+def spark_traffic(spark: SparkSession, d: str) -> DataFrame:
+    """Whether a join's plan moves rows between tasks, from the metrics of its run: hash or merge join, and one side sent to every task."""
+    e = materialise(sources.nation_trade(spark, d), "trade")
+    names = load(spark, d, "nation").select(F.col("n_nationkey").cast("long").alias("src"), "n_name")
+    rows = [("broadcast", report.moved(e.join(F.broadcast(names), "src"))), ("merge", report.moved(e.join(names.hint("merge"), "src")))]
+    return spark.createDataFrame([(name, found["shuffled"] > 0, found["broadcast"] > 0, found["rows"]) for name, found in rows], "join string, shuffles boolean, broadcasts boolean, rows long")
+
+
 def enriched(spark: SparkSession, d: str) -> DataFrame:
     """A stream of events joined to a table that stands still: events of each market segment."""
     customers = load(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
@@ -513,6 +536,8 @@ def queries() -> dict[str, Query]:
         "stream_dedup": streamed(lambda e: links.once(e.unionByName(e)).select("event_id", "user_id"), "append"),
         "stream_latest_link": streamed(lambda e: links.latest(links.links(e, 150)), "update", links.last_of),
         "stream_join": enriched,
+        "stream_late": late_rows,
+        "spark_traffic": spark_traffic,
         "stream_pairs": streamed(links.paired, "append"),
         "wl_closure_recursive_cache": workloads.closure_misses("W1", [("baseline", "baseline", 64, "row"), ("recursive", "quadrant", 8, "morton")]),
         "wl_closure_speedup": workloads.timed_closures,

@@ -37,6 +37,18 @@ def once(events: DataFrame, late: str = "10 minutes") -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def run(out: DataFrame, folder: str, checkpoint: str):
+    """Writes a stream's rows to files until all input is read; the ended query."""
+    query = out.writeStream.outputMode("append").format("parquet").option("path", folder).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return query
+
+
+def dropped(query) -> int:
+    """Rows of an ended query that came behind its watermark."""
+    return sum(s["numRowsDroppedByWatermark"] for p in query.recentProgress for s in p["stateOperators"])
+
+
 def newest(stream: DataFrame) -> DataFrame:
     """The newest cost of each link; complete output."""
     return stream.groupBy("src", "dst").agg(F.max_by("w", F.struct("ts", "event_id")).alias("w"))
