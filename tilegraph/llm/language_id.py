@@ -1,7 +1,7 @@
 """Language identification by Bayesian fusion of evidence.
 
 Languages: the two-letter codes of the labels, those with LEAST_ROWS rows if any has them.
-Text: a multinomial over hashed byte trigrams for each language, fitted on about `max_rows`
+Text: a multinomial over hashed byte trigrams of its letters for each language, fitted on about `max_rows`
 labelled rows (an equal share for each language, drawn by hash of their id); a text's mean log-likelihood counts as
 much as min(trigrams, STRENGTH) independent trigrams. Other languages and gibberish: half of the
 labelled rows score the others with a model of their own; a text whose mean is below
@@ -54,6 +54,15 @@ def trigrams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return code, starts, sizes
 
 
+#: Bytes that aren't letters, as spaces: numbers, marks and addresses speak for no language.
+LETTERS = bytes(c if 97 <= c < 123 or c >= 128 else 32 for c in range(256))
+
+
+def letters_of(text: str) -> bytes:
+    """Lower-case letters of a text, words apart by a space."""
+    return b" ".join(text.encode().lower().translate(LETTERS).split())
+
+
 def code_of(column: str) -> Column:
     return F.lower(F.substring(column, 1, 2))
 
@@ -68,8 +77,10 @@ def languages_of(rows: DataFrame) -> dict[str, int]:
 def means_of(data: list[bytes], model: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Mean log-likelihood of each text (row) in each language, and how many trigrams it has."""
     code, starts, sizes = trigrams(data)
-    n = np.maximum(sizes + 2, 1)
-    return np.stack([np.add.reduceat(row[code], starts) for row in model], axis=1).astype(float) / n[:, None], n
+    n = np.maximum(sizes, 1)
+    edges = np.stack([starts, starts + sizes], axis=1).ravel()  # what stands between two texts belongs to neither
+    sums = np.stack([np.add.reduceat(row[code], edges)[::2] for row in model], axis=1).astype(float)
+    return np.where(sizes[:, None] > 0, sums, 0.0) / n[:, None], n
 
 
 def fit(rows: DataFrame, max_rows: int = MAX_ROWS) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
@@ -89,7 +100,7 @@ def fit(rows: DataFrame, max_rows: int = MAX_ROWS) -> tuple[list[str], np.ndarra
         counts = {}
         for batch in batches:
             for text, label, half in zip(batch["text"], batch["label"], batch["half"]):
-                code, _, sizes = trigrams([text.encode().lower()])
+                code, _, sizes = trigrams([letters_of(text)])
                 counts[label, half] = counts.get((label, half), 0) + np.bincount(code[: int(sizes[0])], minlength=BUCKETS)
         yield pd.DataFrame({"label": [k for k, _ in counts], "half": [h for _, h in counts], "counts": [c.astype("<i8").tobytes() for c in counts.values()]}, dtype=object)
 
@@ -103,8 +114,8 @@ def fit(rows: DataFrame, max_rows: int = MAX_ROWS) -> tuple[list[str], np.ndarra
         for batch in batches:
             out = []
             for text, label in zip(batch["text"], batch["label"]):
-                data = text.encode().lower()
-                if any(c >= 128 or 97 <= c < 123 for c in data):
+                data = letters_of(text)
+                if data:
                     values = first[known.index(label)][trigrams([data])[0]]
                     out.append((label, len(data), float(values.mean()), float(values.std())))
             yield pd.DataFrame(out, columns=["label", "n", "mean", "spread"])
@@ -122,19 +133,16 @@ def fit(rows: DataFrame, max_rows: int = MAX_ROWS) -> tuple[list[str], np.ndarra
 def text_evidence(rows: DataFrame, model: np.ndarray, floors: np.ndarray, spreads: np.ndarray, keep: list[str]) -> DataFrame:
     """Columns `keep`, _letters, _near (booleans; near: like one of the languages) and one log-likelihood for each language (array)."""
     arrow_batches(rows.sparkSession)
-    letter = np.zeros(256, dtype=bool)
-    letter[np.r_[65:91, 97:123, 128:256]] = True
-
     @F.pandas_udf("letters boolean, near boolean, evidence array<double>")
     def score(texts: pd.Series) -> pd.DataFrame:
-        data = [t.encode().lower() for t in texts]
+        data = [letters_of(t) for t in texts]
         letters, near, out = [], [], []
         for a in range(0, len(data), 200):
             some = data[a : a + 200]
             means, n = means_of(some, model)
             near += (means >= floors - MISS * spreads / np.sqrt(n)[:, None]).any(axis=1).tolist()
             out += list(means * np.minimum(n, STRENGTH)[:, None])
-            letters += [bool(letter[np.frombuffer(t, np.uint8)].any()) for t in some]
+            letters += [bool(t) for t in some]
         return pd.DataFrame({"letters": pd.Series(letters, dtype=bool), "near": pd.Series(near, dtype=bool), "evidence": pd.Series(out, dtype=object)})
 
     return rows.withColumn("_s", score("text")).select(*keep, F.col("_s.letters").alias("_letters"), F.col("_s.near").alias("_near"), F.col("_s.evidence").alias("_evidence"))
@@ -149,12 +157,13 @@ def best_of(scores: list[Column], known: list[str]) -> Column:
     return F.array_max(F.array(*(F.struct(s.alias("s"), F.lit(lang).alias("l")) for s, lang in zip(scores, known))))["l"]
 
 
-def identify(rows: DataFrame, keep: list[str]) -> DataFrame:
-    """Columns `keep`, language, confidence, text_language and kept for rows with id, text, label, declared, host, suffix.
+def identify(rows: DataFrame, keep: list[str], labelled: DataFrame | None = None) -> DataFrame:
+    """Columns `keep`, language, confidence, text_language and kept for rows with id, text, declared, host, suffix.
 
-    label is only read to fit the text model.
+    labelled: rows with id, text, label to fit the text model on; where not given, the rows themselves have a label, which
+    is read for nothing else.
     """
-    known, model, floors, spreads = fit(rows)
+    known, model, floors, spreads = fit(rows if labelled is None else labelled)
     speaks = F.create_map(*(F.lit(x) for kv in SUFFIXES.items() for x in kv))
     rows = rows.withColumns({"_declared": code_of("declared"), "_speaks": speaks[F.lower("suffix")], "_host": F.coalesce("host", F.lit("")), "_suffix": F.coalesce("suffix", F.lit(""))})
     scored = text_evidence(rows, model, floors, spreads, [*keep, "_declared", "_speaks", "_host", "_suffix"])
@@ -175,22 +184,25 @@ def identify(rows: DataFrame, keep: list[str]) -> DataFrame:
     hosts = counts.join(suffixes, "_suffix").select("_suffix", "_host", *(((F.col(f"_n{k}") + PRIOR_ROWS * F.col(f"_p{k}") / F.col("_t")) / (total("_n") + PRIOR_ROWS)).alias(f"_h{k}") for k in size))
     df = join_bounded(scored, materialise(hosts, "priors"), ["_suffix", "_host"], "left")
     df = df.withColumns({f"_z{k}": F.col(f"_e{k}") + F.log(f"_h{k}") for k in size})
-    top = F.greatest(*(F.col(f"_z{k}") for k in size))
+    top = F.array_max(F.array(*(F.col(f"_z{k}") for k in size)))
     df = df.withColumns({"_top": top, "_sum": reduce(lambda a, b: a + b, (F.exp(F.col(f"_z{k}") - top) for k in size))})
     df = df.withColumns({"_language": F.when(ours, best_of([F.col(f"_z{k}") for k in size], known)).otherwise(neither), "_confidence": F.when(ours, F.round(1 / F.col("_sum"), 6)).otherwise(0.0)})
     return df.select(*keep, F.col("_language").alias("language"), F.col("_confidence").alias("confidence"), F.col("_text_language").alias("text_language"), (F.col("_confidence") >= LEAST_CONFIDENCE).alias("kept"))
 
 
-def of_documents(docs: DataFrame) -> DataFrame:
-    """Rows for identify(): the source is the host, and the part after its last dot the suffix."""
+def of_documents(docs: DataFrame, *own: Column) -> DataFrame:
+    """Rows for identify(), and columns `own`: the source is the host, and the part after its last dot the suffix.
+
+    lang is a label, so it fits the text model; nothing is declared.
+    """
     source = F.col("source").cast("string")
-    return docs.select(F.col("doc_id").alias("id"), "doc_id", text_or_empty().alias("text"), F.col("lang").alias("label"), F.col("lang").alias("declared"), source.alias("host"), F.when(source.contains("."), F.substring_index(source, ".", -1)).alias("suffix"))
+    return docs.select(F.col("doc_id").alias("id"), *(own or ("doc_id",)), text_or_empty().alias("text"), F.col("lang").alias("label"), F.lit(None).cast("string").alias("declared"), source.alias("host"), F.when(source.contains("."), F.substring_index(source, ".", -1)).alias("suffix"))
 
 
-def of_pages(pages: DataFrame, label: str | None = None) -> DataFrame:
-    """Rows for identify(): text without markup, declared language and host of raw web pages."""
+def of_pages(pages: DataFrame) -> DataFrame:
+    """Rows for identify(): text without markup, declared language, host and address suffix of raw web pages."""
     html, url = F.coalesce("html", F.lit("")), F.col("url")
     text = F.regexp_replace(F.regexp_replace(html, r"(?is)<(script|style)\b.*?</\1\s*>", " "), r"<[^>]*>", " ")
     host = F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.\-]*://(?:[^/@]*@)?([^/:?#]+)", 1))
     declared = F.regexp_extract(html, r"(?i)<html\b[^>]*\blang\s*=\s*[\"']?([A-Za-z]+)", 1)
-    return pages.select(F.col("page_id").alias("id"), "page_id", text.alias("text"), (F.col(label) if label else F.lower(declared)).alias("label"), declared.alias("declared"), host.alias("host"), F.substring_index(host, ".", -1).alias("suffix"))
+    return pages.select(F.col("page_id").alias("id"), "page_id", text.alias("text"), declared.alias("declared"), host.alias("host"), F.substring_index(host, ".", -1).alias("suffix"))

@@ -52,6 +52,12 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.identify(language_id.of_documents(table(spark, sf_dir, "documents")), ["doc_id"])
 
 
+def language_of_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Raw web pages: their text by the model of the documents, fused with markup, address suffix and host."""
+    pages = language_id.of_pages(table(spark, sf_dir, "pages"))
+    return language_id.identify(pages, ["page_id"], language_id.of_documents(table(spark, sf_dir, "documents")))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(table(spark, sf_dir, "documents"), ["doc_id"])
 
@@ -68,4 +74,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_license_index": op8_license_index,
         "op9_language_id": op9_language_id,
         "op10_quality_rules": op10_quality_rules,
+        "language_of_pages": language_of_pages,
     }
