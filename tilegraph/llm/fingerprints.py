@@ -30,6 +30,8 @@ from tilegraph.llm.common import arrow_batches, text_or_empty
 
 REACH = 32
 LEAST, NORMAL, MOST = 12, 32, 128
+#: Bytes of text that a range of ids should hold, and the most ranges (their bounds are sent to every task).
+RANGE_BYTES, MOST_RANGES = 64 << 20, 20_000
 STRICT, LOOSE = np.uint32(0xFC000000), np.uint32(0xF0000000)
 SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
@@ -121,21 +123,24 @@ def with_neighbours(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     arrow_batches(spark)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-    n = max(2, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    bounds = rows.select(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 10_000).alias("b")).first()["b"] or []
+    held = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    n = max(2, int(spark.conf.get("spark.sql.shuffle.partitions")), min(held // RANGE_BYTES, MOST_RANGES))
+    bounds = rows.select(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 10 * MOST_RANGES).alias("b")).first()["b"] or []
     edges = np.unique(np.array(bounds, dtype=np.int64))
+    n = len(edges) + 1
 
     @F.pandas_udf("int")
     def range_of(ids: pd.Series) -> pd.Series:
         return pd.Series(np.where(ids.isna(), 0, np.searchsorted(edges, ids.fillna(0).astype("int64"), side="right"))).astype("int32")
 
     dealt = rows.withColumn("part", range_of("doc_id"))
-    firsts = dealt.select("part", F.coalesce("doc_id", F.lit(-(2**63))).alias("k")).groupBy("part").agg(F.min("k").alias("k"))  # a row for each range
+    place = F.struct(F.col("doc_id").isNotNull().alias("some"), "doc_id")
+    firsts = dealt.groupBy("part").agg(F.min(place).alias("k"))  # a row for each range
     one = Window.orderBy("part")
     halo = firsts.withColumn("to", F.coalesce(F.lag("part").over(one), F.max("part").over(one.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))))
-    heads = rows.withColumn("k", F.coalesce("doc_id", F.lit(-(2**63)))).join(F.broadcast(halo), "k").groupBy("k", "to").agg(F.min("text").alias("text"), F.min("doc_id").alias("doc_id"))
+    heads = rows.withColumn("k", place).join(F.broadcast(halo), "k").groupBy("k", "to").agg(F.min("text").alias("text"), F.min("doc_id").alias("doc_id"))
     both = dealt.select("part", F.lit(0).alias("halo"), "doc_id", "text").unionByName(heads.select(F.col("to").alias("part"), F.lit(1).alias("halo"), "doc_id", "text"))
-    both = both.repartition(n, "part").sortWithinPartitions("part", "halo", "doc_id", "text")
+    both = both.repartitionById(n, "part").sortWithinPartitions("part", "halo", "doc_id", "text")
     table = gear_table()
 
     def stream(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

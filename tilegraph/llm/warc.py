@@ -173,7 +173,10 @@ def read_segments(spark, path: str) -> DataFrame:
                     row += [None, f["warc-payload-digest"].removeprefix("sha1:"), block]
                 else:
                     payload = http_payload(block)
-                    row += [len(payload), digest_of(payload), None]
+                    digest = digest_of(payload)
+                    if digest != f["warc-payload-digest"].removeprefix("sha1:"):
+                        raise ValueError("a payload differs from its digest")
+                    row += [len(payload), digest, None]
                 out.append(row)
             frame = pd.DataFrame(out, columns=[x.split()[0] for x in FIELDS.split(", ")], dtype=object)
             yield frame
@@ -188,26 +191,26 @@ def read_archives(spark, path: str, payloads: bool = False) -> DataFrame:
     other than the total or a wrong digest raises an error. payloads: adds the decoded payload of
     segmented responses (column payload).
     """
-    found = read_segments(spark, path)
-    grouped = found.groupBy(F.when(F.col("segment") > 0, F.col("origin")).otherwise(F.concat("origin", F.lit("/"), F.monotonically_increasing_id().cast("string"))).alias("origin")).agg(
+    found = materialise(read_segments(spark, path), "records")
+    told = ["page_id", "url", "record_type", "refers_to", "payload_bytes", "payload_digest"]
+    passed = found.filter("segment = 0").select(*told, *([F.lit(None).cast("binary").alias("payload")] if payloads else []))
+    grouped = found.filter("segment > 0").groupBy("origin").agg(
         F.sort_array(F.collect_set(F.struct("segment", "total_bytes", "block"))).alias("parts"),
-        F.sum((F.col("segment") <= 1).cast("long")).alias("copies"),
-        *(F.min_by(c, "segment").alias(c) for c in ("page_id", "url", "record_type", "refers_to", "payload_bytes", "payload_digest")),
+        F.sum((F.col("segment") == 1).cast("long")).alias("copies"),
+        *(F.min_by(c, "segment").alias(c) for c in told),
     )
 
     def join(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             sizes, digests, held = [], [], []
-            for parts, size, digest in zip(batch["parts"], batch["payload_bytes"], batch["payload_digest"]):
-                payload = None
-                if parts[0]["segment"]:
-                    block = b"".join(p["block"] for p in parts)
-                    if [p["segment"] for p in parts] != [*range(1, len(parts) + 1)] or len(block) != parts[-1]["total_bytes"]:
-                        raise ValueError("segments are missing or have another length than the total")
-                    payload = http_payload(block)
-                    size = len(payload)
-                    if digest != digest_of(payload):
-                        raise ValueError("a payload differs from its digest")
+            for parts, digest in zip(batch["parts"], batch["payload_digest"]):
+                block = b"".join(p["block"] for p in parts)
+                if [p["segment"] for p in parts] != [*range(1, len(parts) + 1)] or len(block) != parts[-1]["total_bytes"]:
+                    raise ValueError("segments are missing or have another length than the total")
+                payload = http_payload(block)
+                if digest != digest_of(payload):
+                    raise ValueError("a payload differs from its digest")
+                size = len(payload)
                 sizes.append(size)
                 digests.append(digest)
                 held.append(payload)
@@ -218,4 +221,5 @@ def read_archives(spark, path: str, payloads: bool = False) -> DataFrame:
 
     schema = "copies long, page_id long, url string, record_type string, refers_to long, payload_bytes long, payload_digest string" + ", payload binary" * payloads
     rows = grouped.mapInPandas(join, schema)
-    return rows.withColumn("copies", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).drop("copies")
+    rows = rows.withColumn("copies", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).drop("copies")
+    return passed.unionByName(rows)
