@@ -108,10 +108,6 @@ def length_of_class(text: Column, others: str) -> Column:
     return F.length(F.regexp_replace(text, others, "")).cast("long")
 
 
-def sha_hex(column: Column) -> Column:
-    return F.sha2(F.encode(column, "UTF-8"), 256)
-
-
 def arrow_batches(spark: SparkSession) -> None:
     """Long texts: the Arrow batches are bounded by bytes, and by rows in case."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")

@@ -27,7 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tilegraph.llm.common import arrow_batches, materialise, text_or_empty
@@ -283,6 +283,13 @@ def pack(docs: DataFrame, tokenizer: str, limit: int = LENGTH, unit: int = UNIT)
     return placed.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
 
 
-def padded_length(tokens: int, limit: int = LENGTH) -> int:
-    """Length that a sequence of so many tokens is stored with."""
-    return tokens if tokens & (tokens - 1) == 0 else limit
+def padded_length(tokens: Column, limit: int = LENGTH) -> Column:
+    """Length that a sequence of so many tokens is stored with: the limit, but a power of two stays."""
+    return F.when(tokens.bitwiseAND(tokens - 1) == 0, tokens).otherwise(F.lit(limit))
+
+
+def summary(packed: DataFrame, limit: int = LENGTH) -> DataFrame:
+    """(sequences, tokens, padding) of pieces that pack() placed."""
+    each = packed.groupBy("sequence_id").agg(F.sum("length").alias("tokens"))
+    padding = F.coalesce(F.sum(padded_length(F.col("tokens"), limit) - F.col("tokens")), F.lit(0)).cast("long")
+    return each.agg(F.count(F.lit(1)).alias("sequences"), F.coalesce(F.sum("tokens"), F.lit(0)).cast("long").alias("tokens"), padding.alias("padding"))
