@@ -92,8 +92,8 @@ def families(lines: DataFrame) -> DataFrame:
         drop(first)
 
 
-def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
-    """Rows (leaf, line, template) of lines that share a template with others; leaves with several lines only."""
+def merged(docs: DataFrame, seen: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Rows (leaf, line, template) of lines that share a template with others, leaves with several lines only; and the table they are read from."""
     crowded = seen.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("leaf")
     places = materialise(seen.join(crowded, "leaf", "left_semi").select(F.col("first").alias("_id"), F.col("at").alias("_at")).distinct(), "places")
     variants = hashed(join_bounded(plain_lines(docs), places, ["_id", "_at"], "left_semi"))
@@ -106,24 +106,29 @@ def merged(docs: DataFrame, seen: DataFrame) -> DataFrame:
     drop(variants)
     others = judged.filter("NOT agrees")
     found = families(others).join(others.select("line", "leaf"), "line").select("leaf", "line", "template")
-    return judged.filter("agrees").select("leaf", "line", F.col("leaf").alias("template")).unionByName(found)
+    return judged.filter("agrees").select("leaf", "line", F.col("leaf").alias("template")).unionByName(found), judged
 
 
 def recurring(docs: DataFrame) -> DataFrame:
-    """Rows (_id, _at) of the lines to drop."""
-    lines = materialise(hashed(plain_lines(docs)).drop("tokens"), "lines").filter(F.col("_n") >= LEAST_TOKENS)  # behind the table, or tokens would be made twice
+    """Rows (_id, _places): where each document's lines to drop are; written, the tables on the way are gone."""
+    table = materialise(hashed(plain_lines(docs)).drop("tokens"), "lines")  # behind the table, or tokens would be made twice
+    lines = table.filter(F.col("_n") >= LEAST_TOKENS)
     seen = materialise(lines.groupBy("leaf", "line").agg(F.min("_id").alias("first"), F.max("_id").alias("last"), F.min_by("_at", "_id").alias("at")), "seen")
-    own = merged(docs, seen).withColumn("general", F.lit(True))
+    own, judged = merged(docs, seen)
+    own = own.withColumn("general", F.lit(True))
     known = seen.join(own, ["leaf", "line"], "left").withColumn("template", F.coalesce("template", "line")).withColumn("general", F.coalesce("general", F.lit(False)))
     spread = known.groupBy("leaf", "general", "template").agg(F.min("first").alias("keeper"), F.max("last").alias("other")).filter("keeper < other").drop("other")
     again = materialise(known.join(spread, ["leaf", "general", "template"]).filter("last > keeper").select("leaf", "line", "keeper"), "recurring")
-    return join_bounded(lines, again, ["leaf", "line"], "inner").filter("_id > keeper").select("_id", "_at")
+    found = join_bounded(lines, again, ["leaf", "line"], "inner").filter("_id > keeper")
+    places = materialise(found.groupBy("_id").agg(F.collect_set("_at").alias("_places")), "places")
+    for x in (table, seen, judged, again):
+        drop(x)
+    return places
 
 
 def without_recurring(docs: DataFrame) -> DataFrame:
     """The rows of docs, their texts without recurring lines; adds _lines and _dropped (counts)."""
-    places = recurring(docs).groupBy("_id").agg(F.collect_set("_at").alias("_places"))
-    places = materialise(places, "places")
+    places = recurring(docs)
     df = join_bounded(docs.withColumn("_id", F.col("doc_id")), places, ["_id"], "left")
     lines = F.split("text", "\n")
     df = df.withColumn("_all", lines)

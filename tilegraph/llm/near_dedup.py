@@ -328,4 +328,8 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, unit: int = UNIT) -
     found = classes.select("set_hash", "cid", "least").join(groups, "cid", "left").select("set_hash", F.when(F.col("label").isNull(), F.col("least")).otherwise(F.col("group_least")).alias("_component"))
     out = rows.select("doc_id", "n_shingles", "set_hash").join(found, "set_hash", "left")
     component = F.when(F.col("n_shingles") > 0, F.col("_component")).otherwise(F.col("doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    told = out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    told = materialise(told, "verdicts")  # a few numbers a row, so that the sets can go
+    for table in (rows, classes, groups):
+        drop(table)
+    return told
