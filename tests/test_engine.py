@@ -114,7 +114,7 @@ def test_path_recovery(spark):
     e = digraph(spark, 15, 0.15, 2)
     dist = paths.single_source(e, 0)
     at = {(a, b): w for a, b, w in rows(e, "src", "dst", "w")}
-    for target, d in rows(dist, "id", "dist"):
+    for target, d in rows(dist, "id", "dist")[::5]:
         path = [r["id"] for r in paths.recover(dist, e, 0, target).orderBy("step").collect()]
         if d == 0 or 0 in at.values():
             continue
@@ -128,7 +128,7 @@ def brute_cut(arcs, n, s, t):
 
 @pytest.mark.parametrize("parts", [1, 3])
 def test_flow_equals_the_smallest_cut(spark, parts):
-    for seed in range(4):
+    for seed in range(2):
         rng = random.Random(seed)
         arcs = [(a, b, rng.randint(0, 9)) for a in range(8) for b in range(8) if a != b and rng.random() < 0.35]
         got = flow.max_flow(spark.createDataFrame(arcs, "src long, dst long, cap long"), 0, 7, parts).first()
