@@ -9,11 +9,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilegraph.graph import for_one_task
 from tilegraph.paths import local
 from tilegraph.session import drop, materialise
 
 TREE = "u long, v long, w long"
+#: Edges that a task's search takes at a time: some 100 MB with its labels.
+TASK_EDGES = 500_000
 
 
 def _forest(frame: pd.DataFrame, kind: str, queue: str) -> pd.DataFrame:
@@ -27,28 +28,56 @@ def _forest(frame: pd.DataFrame, kind: str, queue: str) -> pd.DataFrame:
     return pd.DataFrame([(ids[u], ids[v], x) for u, v, x in out], columns=["u", "v", "w"], dtype="int64")
 
 
-def prim(edges: DataFrame, kind: str = "array", queue: str = "lazy") -> DataFrame:
-    """Prim's search in one task, restarted for each component; graphs that don't fit one are refused."""
-    return for_one_task(edges.select("src", "dst", "w")).groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _forest(g, kind, queue), TREE)
+def _forest_of_stream(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """The forest of all batches, from the forest so far and as many edges again (TASK_EDGES at least)."""
+    held, new, least = [], 0, TASK_EDGES
+    for batch in batches:
+        held.append(batch)
+        new += len(batch)
+        if new >= least:
+            held, new = [_forest(pd.concat(held), "array", "lazy").set_axis(["src", "dst", "w"], axis=1)], 0
+            least = max(TASK_EDGES, len(held[0]))
+    if held:
+        yield _forest(pd.concat(held), "array", "lazy")
 
 
-def partitioned(edges: DataFrame, parts: int = 8, fan: int = 8) -> DataFrame:
-    """Forests of edge partitions first; an edge that no part's forest keeps is in no forest of the whole.
+def of_parts(edges: DataFrame, parts: int) -> DataFrame:
+    """Edges that the forest of their part keeps; parts are ranges of src, so that a part has few vertices."""
+    dealt = edges.repartitionByRange(parts, "src", "dst") if parts > 1 else edges.coalesce(1)
+    return dealt.mapInPandas(_forest_of_stream, TREE).select(F.col("u").alias("src"), F.col("v").alias("dst"), "w")
 
-    What the parts keep is dealt to a fan-th as many parts, and so on down to one: a task holds at
-    most fan forests, of less than a vertex an edge.
-    """
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        frames = [b for b in batches if len(b)]
-        if frames:
-            yield _forest(pd.concat(frames), "array", "lazy")
+def parts_for(n: int) -> int:
+    return max(8, -(-n // TASK_EDGES))
+
+
+def thinned(edges: DataFrame, most: int = TASK_EDGES, fan: int = 8) -> DataFrame:
+    """The edges if they are at most so many (counted), else those that forests of parts keep: the forest of the whole is in them."""
+    kept, n = edges.select("src", "dst", "w"), edges.count()
+    parts = parts_for(n)
+    while n > most and parts:
+        kept = materialise(of_parts(kept, parts), "kept")
+        n, parts = kept.count(), parts // fan
+    return kept
+
 
+def prim(edges: DataFrame, kind: str = "array", queue: str = "lazy", most: int = TASK_EDGES) -> DataFrame:
+    """Prim's search in one task, restarted for each component. Of more than most edges, those that no part's forest keeps are left out first."""
+    return thinned(edges, most).groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _forest(g, kind, queue), TREE)
+
+
+def partitioned(edges: DataFrame, parts: int | None = None, fan: int = 8) -> DataFrame:
+    """Forests of edge partitions first; an edge that no part's forest keeps is in no forest of the whole.
+
+    What the parts keep is dealt to a fan-th as many parts, and so on down to one: a task holds a
+    forest, of less than a vertex an edge, and as many edges again. Parts: given, or by the edges' number.
+    """
     kept = edges.select("src", "dst", "w")
+    parts = parts or parts_for(edges.count())
     while parts > 1:
-        kept = kept.repartition(parts, "src", "dst").mapInPandas(run, TREE).select(F.col("u").alias("src"), F.col("v").alias("dst"), "w")
+        kept = materialise(of_parts(kept, parts), "kept")
         parts = parts // fan
-    return kept.groupBy(F.lit("all").alias("g")).applyInPandas(lambda g: _forest(g, "array", "lazy"), TREE)
+    return of_parts(kept, 1).select(F.col("src").alias("u"), F.col("dst").alias("v"), "w")
 
 
 def boruvka(edges: DataFrame) -> DataFrame:
@@ -98,9 +127,10 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def forest_by_component(edges: DataFrame) -> DataFrame:
-    """(component, vertices, weight): Prim for each component by itself."""
-    comp = components(edges)
-    dealt = edges.join(comp.withColumnRenamed("id", "src"), "src")
+    """(component, vertices, weight): Prim for each component by itself; of large graphs, on the edges that forests of parts keep."""
+    kept = materialise(thinned(edges), "kept")
+    comp = components(kept)
+    dealt = kept.join(comp.withColumnRenamed("id", "src"), "src")
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
         t = _forest(group, "array", "lazy")
