@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -55,19 +56,27 @@ def newest(stream: DataFrame) -> DataFrame:
 
 
 def latest(stream: DataFrame, late: str = "1 day") -> DataFrame:
-    """The newest cost of each link whenever it changes, from state of our own: one (ts, event_id, w) a link."""
+    """The newest cost of each link whenever it changes, from state of our own: the links of a vertex as arrays, one (dst, ts, event_id, w) a link.
+
+    The state's key is the vertex, not the link, so that a call handles all its new events.
+    """
 
     def step(key, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        held = state.get if state.exists else None
+        parts = [np.array(state.get, dtype=np.int64).reshape(4, -1)] if state.exists else []
+        old = parts[0].shape[1] if parts else 0
         for batch in batches:
-            for ts, event, w in zip(batch["ts"], batch["event_id"], batch["w"]):
-                new = (int(pd.Timestamp(ts).value), int(event), int(w))
-                held = new if held is None or new[:2] > tuple(held[:2]) else tuple(held)
-        state.update(held)
-        yield pd.DataFrame({"src": [key[0]], "dst": [key[1]], "at": [held[0]], "event_id": [held[1]], "w": [held[2]]})
-
-    watched = stream.withWatermark("ts", late)
-    return watched.groupBy("src", "dst").applyInPandasWithState(step, "src long, dst long, at long, event_id long, w long", "at long, event_id long, w long", "update", "NoTimeout")
+            at = batch["ts"].to_numpy("datetime64[ns]").astype(np.int64)
+            parts.append(np.stack([batch["dst"].to_numpy(np.int64), at, batch["event_id"].to_numpy(np.int64), batch["w"].to_numpy(np.int64)]))
+        rows = np.concatenate(parts, axis=1)
+        new = np.unique(rows[0, old:])
+        rows = rows[:, np.lexsort(rows[2::-1])]
+        rows = rows[:, np.append(rows[0, 1:] != rows[0, :-1], True)]  # the last of each dst
+        state.update(tuple(x.tolist() for x in rows))
+        told = rows[:, np.isin(rows[0], new)]
+        yield pd.DataFrame({"src": key[0], "dst": told[0], "at": told[1], "event_id": told[2], "w": told[3]})
+
+    watched, arrays = stream.withWatermark("ts", late), "dst array<long>, at array<long>, event_id array<long>, w array<long>"
+    return watched.groupBy("src").applyInPandasWithState(step, "src long, dst long, at long, event_id long, w long", arrays, "update", "NoTimeout")
 
 
 def last_of(rows: DataFrame) -> DataFrame:
