@@ -112,6 +112,42 @@ def boruvka(edges: DataFrame) -> DataFrame:
     return empty if tree is None else materialise(tree, "tree")
 
 
+def minimax(tree: DataFrame, parts: int | None = None) -> DataFrame:
+    """(src, dst, w), src < dst: the least possible largest weight on a way between each two linked vertices, from the edges of a spanning forest.
+
+    Taken by weight, an edge joins two sets, and is the answer for each pair across. Every task goes over the
+    whole tree, and tells the pairs of its own share of the larger sets' vertices.
+    """
+    parts = parts or 2 * tree.sparkSession.sparkContext.defaultParallelism
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        part, out, rows = None, [], 0
+        for batch in batches:
+            for p, w, u, v in zip(*(batch[c].tolist() for c in ("part", "w", "u", "v"))):
+                if p != part:
+                    part, of, sets, mine = p, {}, {}, {}
+                for x in (u, v):
+                    if x not in of:
+                        of[x], sets[x], mine[x] = x, [x], [x] * (x % parts == p)
+                a, b = sorted((of[u], of[v]), key=lambda x: (len(sets[x]), x))
+                left, right = np.array(mine[b], np.int64), np.array(sets[a], np.int64)
+                if len(left):
+                    left, right = np.repeat(left, len(right)), np.tile(right, len(left))
+                    out.append(np.stack([np.minimum(left, right), np.maximum(left, right), np.full(len(left), w)]))
+                    rows += len(left)
+                sets[b] += sets[a]
+                mine[b] += mine.pop(a)
+                of.update(dict.fromkeys(sets.pop(a), b))
+                if rows >= 100_000:
+                    yield pd.DataFrame(np.concatenate(out, axis=1).T, columns=["src", "dst", "w"])
+                    out, rows = [], 0
+        if out:
+            yield pd.DataFrame(np.concatenate(out, axis=1).T, columns=["src", "dst", "w"])
+
+    copies = tree.select(F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), "w", "u", "v")
+    return copies.repartition(parts, "part").sortWithinPartitions("part", "w", "u", "v").mapInPandas(run, "src long, dst long, w long")
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(id, component): component is the smallest id that is linked."""
     both = materialise(edges.select("src", "dst").union(edges.select("dst", "src")).distinct(), "links")
