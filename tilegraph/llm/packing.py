@@ -33,7 +33,8 @@ from pyspark.sql import functions as F
 from tilegraph.llm.common import arrow_batches, materialise, text_or_empty
 
 LENGTH, UNIT, END_ID = 2048, 8, 1
-MOST_CACHED = 1_500_000
+#: Bytes of words and their ids that a worker keeps; an entry takes ENTRY more (two objects and its place in the table).
+MOST_CACHED, ENTRY = 72 << 20, 170
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 #: Latin-1 texts: a letter and the ASCII mark behind it are tokens apart from each other.
 SEAM = re.compile(r"(?<=[a-zß-öø-ÿ])(?=[!-&(-/:-@\[-`{-~])")
@@ -60,13 +61,12 @@ class WordTokens:
         size = self.model.get_vocab_size(with_added_tokens=True)
         self.ends = np.array([(self.model.id_to_token(i) or "").endswith("</w>") for i in range(size)])
         self.cache: dict[str, bytes] = {}
+        self.held = 0
 
     def whole(self, text: str) -> bytes:
         return np.array(self.model.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def learn(self, words: set[str]) -> None:
-        if len(self.cache) > MOST_CACHED:
-            self.cache.clear()
         plain = [w for w in words if PLAIN.fullmatch(w)]
         for a in range(0, len(plain), 50):
             some = plain[a : a + 50]
@@ -77,6 +77,7 @@ class WordTokens:
         for w in words:
             if w not in self.cache:
                 self.cache[w] = self.whole(w)
+        self.held += sum(len(w) + len(self.cache[w]) + ENTRY for w in words)
 
     def batch(self, texts: list[str]) -> list[bytes]:
         gc.disable()  # nothing below makes cycles, and the cache is long to walk
@@ -98,8 +99,9 @@ class WordTokens:
         for a in range(0, len(texts), 64):
             new = {w for x in parts[a : a + 64] if x for w in x if w not in known}  # a difference with keys() would walk the whole cache
             if new:
-                if len(known) > MOST_CACHED:
-                    new = {w for x in parts[a : a + 64] if x for w in x}
+                if self.held > MOST_CACHED:
+                    known.clear()
+                    self.held, new = 0, {w for x in parts[a : a + 64] if x for w in x}
                 self.learn(new)
             for k in range(a, min(a + 64, len(texts))):
                 parts[k] = self.whole(texts[k]) if parts[k] is None else b"".join(map(known.__getitem__, parts[k]))
