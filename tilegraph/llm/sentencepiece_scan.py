@@ -8,10 +8,11 @@ of piece scores or minus infinity without a path. Max-plus products of matrices
 a tree: the product of each run of SEGMENT chunks in a task of its own, then those of a document; from the
 state at a run's end its tasks walk back to one state at each boundary, and every chunk then traces its own pieces.
 No piece of these models goes on over a space, so inside a chunk only the parts before its first and behind its last word
-start depend on the states; the words between are looked up, being as independent of each other as
-chunks that begin at one.
+start depend on the states. At a word start there is one state, so a word between is a matrix of one cell: its own best
+path, found by the same scan and kept by a worker for the next time.
 
-A document of up to one chunk has no boundary and is all words. The ids are the library's.
+Every text goes this way, in one task where it has at most SEGMENT chunks. The library only reads the model and decodes;
+the ids are those that it gives.
 
 Null or empty text: no ids. Repeated rows each get a result. Empty table: empty result. One task holds
 the matrices of one run, or one product for each SEGMENT * CHUNK characters of a document. Other columns are not read.
@@ -19,6 +20,7 @@ the matrices of one run, or one product for each SEGMENT * CHUNK characters of a
 
 from __future__ import annotations
 
+import gc
 import re
 import sys
 from collections.abc import Iterator
@@ -31,10 +33,12 @@ from pyspark.sql import functions as F
 from tilegraph.llm.common import arrow_batches, materialise, text_or_empty
 
 CHUNK, SEGMENT = 16_384, 64
-#: Words, and pairs of pieces, that a worker keeps: some 100 MB together.
-MOST_CACHED, MOST_PAIRS = 300_000, 150_000
+#: Bytes of words and their ids that a worker keeps (an entry takes ENTRY more), and pairs of pieces: some 100 MB together.
+MOST_CACHED, ENTRY, MOST_PAIRS = 64 << 20, 190, 150_000
 SPACE = "▁"
 UNIT = re.compile(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+")
+LINE_UNIT = re.compile(f"{SPACE}+[^{SPACE}\n]*|\n|[^{SPACE}\n]+")
+START = re.compile(f"(?<=[^{SPACE}]){SPACE}")
 NEVER = float("-inf")
 
 
@@ -50,25 +54,82 @@ class Pieces:
         self.scores = {p: m.get_score(i) for p, i in self.ids.items()}
         self.byte_ids = {int(m.id_to_piece(i)[3:5], 16): i for i in range(size) if m.is_byte(i)}
         self.longest = max(map(len, self.ids))
+        self.backwards: dict = {}  # tree of the pieces' characters from their ends; a piece is at ""
+        for x in self.ids:
+            node = self.backwards
+            for c in reversed(x):
+                node = node.setdefault(c, {})
+            node[""] = x
+        self.packed = {x: np.array([i], "<u4").tobytes() for x, i in self.ids.items()}
         if any(SPACE in p.strip(SPACE) or p.rstrip(SPACE) != p and p.strip(SPACE) for p in self.ids):
             raise ValueError("a piece goes on over a space")
         self.bytes = [bytes([int(m.id_to_piece(i)[3:5], 16)]) if m.is_byte(i) else b"" if m.is_control(i) else m.id_to_piece(i).replace(SPACE, " ").encode() for i in range(size)]
-        self.known: dict[str, bytes] = {SPACE: self.id_bytes(SPACE)}
+        self.unit = UNIT if any("\n" in x for x in self.ids) else LINE_UNIT  # a line end that no piece holds has one state on both sides
+        self.known: dict[str, bytes] = {}
+        self.held = 0
         self.pairs: dict[tuple[str, str], bool] = {}
 
     def words(self, units: list[str]) -> list[bytes]:
-        """Ids (little-endian, 32 bits) of strings that begin with a space mark."""
+        """Ids (little-endian, 32 bits) of words, each by its own best path."""
         known = self.known
-        if len(known) > MOST_CACHED:
+        if self.held > MOST_CACHED:
             known.clear()
-            known[SPACE] = self.id_bytes(SPACE)  # the library takes a lone mark for no text
-        new = list({u for u in units if u not in known})
-        if new:
-            known.update(zip(new, (np.array(x, "<u4").tobytes() for x in self.model.encode([u[1:].replace(SPACE, " ") for u in new], num_threads=1))))
+            self.held = 0
+        for u in {u for u in units if u not in known}:
+            known[u] = b"".join(map(self.id_bytes, self.best(u)))
+            self.held += 2 * len(u) + len(known[u]) + ENTRY
         return [known[u] for u in units]
 
-    def whole(self, text: str) -> bytes:
-        return b"".join(self.words(UNIT.findall(SPACE + text.replace(" ", SPACE)))) if text else b""
+    def best(self, s: str) -> list[str]:
+        """Pieces of the best path from the only state at the begin of s to its end.
+
+        Before any character one piece alone ends a path (the others' sums are minus infinity), so the scan keeps
+        one state at each and asks for no more where a piece fits.
+        """
+        last, tree, pairs, longest = [""], self.backwards, self.pairs, self.longest
+        for at in range(1, len(s) + 1):
+            node, pieces = tree, []
+            for c in s[at - longest if at > longest else 0 : at][::-1]:
+                if (node := node.get(c)) is None:
+                    break
+                if "" in node:
+                    pieces.append(node[""])
+            while len(pieces) > 1:
+                piece = pieces.pop()
+                before = last[at - len(piece)]
+                if not before or pairs.get((before, piece)) or self.fits(before, piece):
+                    break
+            else:
+                piece = pieces[0] if pieces else s[at - 1]  # a character that is no piece: none goes over it
+            last.append(piece)
+        out, at = [], len(s)
+        while at:
+            out.append(last[at])
+            at -= len(last[at])
+        return out[::-1]
+
+    def best_end(self, found: dict, end: int) -> tuple[float, tuple[int, int] | None]:
+        """Best sum and last piece of the paths that end at `end`."""
+        return max(((found[a, end][0], (a, end)) for a in range(max(0, end - self.longest), end) if (a, end) in found), default=(NEVER, None))
+
+    def ids_along(self, s: str, found: dict, at: tuple[int, int] | None) -> bytes:
+        steps = []
+        while at is not None:
+            steps.append(at)
+            at = found[at][1]
+        return b"".join(self.id_bytes(s[x:y]) for x, y in reversed(steps))
+
+    def whole(self, text: str, chunk: int = CHUNK) -> bytes:
+        """Ids of a text: its chunks' matrices, the states that they choose, and each chunk's pieces."""
+        if not text:
+            return b""
+        s = SPACE + text.replace(" ", SPACE)
+        parts = []
+        for begin in range(0, len(s), chunk):
+            end, low = min(begin + chunk, len(s)), max(0, begin - self.longest)
+            parts.append((s[low : end + self.longest], begin - low, end - low))
+        at = chosen_states([self.transfer(*x) for x in parts])
+        return b"".join(self.trace(*x, i, j) for x, i, j in zip(parts, at, at[1:]))
 
     def merged(self, string: str) -> list[str]:
         """Pieces of a short string: the best scored neighbours merge first, of equals the leftmost."""
@@ -94,8 +155,8 @@ class Pieces:
 
     def id_bytes(self, piece: str) -> bytes:
         """Ids of a piece; a character that is none falls back to its bytes."""
-        i = self.ids.get(piece)
-        return np.array([i] if i is not None else [self.byte_ids[b] for b in piece.encode()], "<u4").tobytes()
+        own = self.packed.get(piece)
+        return np.array([self.byte_ids[b] for b in piece.encode()], "<u4").tobytes() if own is None else own
 
     def states(self, s: str, at: int) -> list[tuple[int, int]]:
         """Spans of pieces that begin before `at` and end on or behind it, in order."""
@@ -130,14 +191,15 @@ class Pieces:
                         best[a, b] = (score, c)
         return best
 
-    def word_starts(self, s: str, begin: int, end: int) -> list[int]:
-        return [m.start() for m in re.finditer(f"(?<=[^{SPACE}]){SPACE}", s[begin - 1 if begin else 0 : end])]
-
     def split(self, s: str, begin: int, end: int) -> tuple[int | None, int | None]:
-        """First and last word start in [begin, end)."""
-        shift = begin - 1 if begin else 0
-        found = self.word_starts(s, begin, end)
-        return (found[0] + shift, found[-1] + shift) if found else (None, None)
+        """First and last word start in [begin, end), a space mark behind another character."""
+        found = START.search(s, begin, end)  # looks behind begin, too
+        if not found:
+            return None, None
+        last = end
+        while (last := s.rindex(SPACE, begin, last)) == 0 or s[last - 1] == SPACE:
+            pass
+        return found.start(), last
 
     def transfer(self, s: str, begin: int, end: int) -> np.ndarray:
         """Max-plus matrix of the chunk [begin, end) of s, which has `longest` more characters on both sides, if there are."""
@@ -156,7 +218,7 @@ class Pieces:
                         matrix[i, j] = 0.0
                 continue
             head = self.paths(s, before, b, first)
-            score = 0.0 if b == first else max((x for (_, e), (x, _) in head.items() if e == first), default=NEVER)
+            score = 0.0 if b == first else self.best_end(head, first)[0]
             for j, span in enumerate(out):
                 if span in tail:
                     matrix[i, j] = score + tail[span][0]
@@ -168,20 +230,13 @@ class Pieces:
         first, last = self.split(s, begin, end)
         before = s[a:b] if b > a else None
 
-        def back(found: dict, at: tuple | None) -> bytes:
-            steps = []
-            while at is not None:
-                steps.append(at)
-                at = found[at][1]
-            return b"".join(self.id_bytes(s[x:y]) for x, y in reversed(steps))
-
         if first is None or b > first:
-            return b"" if span == (a, b) else back(self.paths(s, before, b, end), span)
+            return b"" if span == (a, b) else self.ids_along(s, self.paths(s, before, b, end), span)
         out = b""
         if b < first:
             head = self.paths(s, before, b, first)
-            out = back(head, max((x, at) for at, (x, _) in head.items() if at[1] == first)[1])
-        return out + b"".join(self.words(UNIT.findall(s[first:last]))) + back(self.paths(s, None, last, end), span)
+            out = self.ids_along(s, head, self.best_end(head, first)[1])
+        return out + b"".join(self.words(self.unit.findall(s[first:last]))) + self.ids_along(s, self.paths(s, None, last, end), span)
 
     def decode(self, ids: np.ndarray) -> str:
         return b"".join(map(self.bytes.__getitem__, ids.tolist())).decode("utf-8", "replace").removeprefix(" ")
@@ -218,7 +273,7 @@ def chosen_states(matrices: list[np.ndarray], before: np.ndarray | None = None,
 
 
 def encode_chunked(docs: DataFrame, model: str, chunk: int, segment: int) -> DataFrame:
-    """doc_id, parts (arrays of binary ids in order) of rows (doc_id, text), by chunks."""
+    """doc_id, parts (arrays of binary ids in order) of rows (doc_id, text): chunks of a text in many tasks."""
     longest = pieces_of(model).longest
     marked = F.concat(F.lit(SPACE), F.translate("text", " ", SPACE))
     rows = docs.select("doc_id", marked.alias("s")).withColumn("key", F.monotonically_increasing_id())
@@ -226,32 +281,13 @@ def encode_chunked(docs: DataFrame, model: str, chunk: int, segment: int) -> Dat
     rows = rows.withColumn("i", F.explode(F.sequence(F.lit(0), ((n - 1) / chunk).cast("int"))))
     low = F.greatest(F.col("i") * chunk - longest, F.lit(0))
     begin, end = F.col("i") * chunk - low, F.least((F.col("i") + 1) * chunk, n) - low
-    whole = ((n - 1) / chunk).cast("int") < segment
-    parts = rows.select("key", "doc_id", "i", whole.alias("one_run"), F.substring("s", low + 1, F.lit(chunk + 2 * longest)).alias("s"), begin.alias("a"), end.alias("b"))
+    parts = rows.select("key", "doc_id", "i", F.substring("s", low + 1, F.lit(chunk + 2 * longest)).alias("s"), begin.alias("a"), end.alias("b"))
     parts = materialise(parts.repartition("key", "i"), "chunks")  # keys are fixed from here on
 
     def transfers(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             made = [pieces_of(model).transfer(s, a, b) for s, a, b in zip(batch["s"], batch["a"], batch["b"])]
-            yield pd.DataFrame({"key": batch["key"], "one_run": batch["one_run"], "run": batch["i"] // segment, "i": batch["i"], "rows": [m.shape[0] for m in made], "cells": [m.tobytes() for m in made]})
-
-    def of_whole(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        """Documents of one run, one after the other."""
-        name, held = None, []
-
-        def told() -> list[tuple[int, int, int, int]]:
-            at = chosen_states(held)
-            return [(name, i, *x) for i, x in enumerate(zip(at, at[1:]))] if held else []
-
-        for batch in batches:
-            out = []
-            for key, rows, cells in zip(batch["key"], batch["rows"], batch["cells"]):
-                if key != name:
-                    out += told()
-                    name, held = key, []
-                held.append(np.frombuffer(cells).reshape(rows, -1))
-            yield pd.DataFrame(out, columns=["key", "i", "into", "out"])
-        yield pd.DataFrame(told(), columns=["key", "i", "into", "out"])
+            yield pd.DataFrame({"key": batch["key"], "run": batch["i"] // segment, "i": batch["i"], "rows": [m.shape[0] for m in made], "cells": [m.tobytes() for m in made]})
 
     def matrices_of(group: pd.DataFrame) -> list[np.ndarray]:
         return [np.frombuffer(c).reshape(r, -1) for r, c in zip(group["rows"], group["cells"])]
@@ -278,15 +314,11 @@ def encode_chunked(docs: DataFrame, model: str, chunk: int, segment: int) -> Dat
             ids = [pieces_of(model).trace(*x) for x in zip(batch["s"], batch["a"], batch["b"], batch["into"], batch["out"])]
             yield pd.DataFrame({"key": batch["key"], "doc_id": batch["doc_id"].astype("Int64"), "i": batch["i"], "ids": ids})
 
-    tasks = max(2, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))  # given, so that few bytes don't end in one task
-    made = parts.select("key", "one_run", "i", "s", "a", "b").mapInPandas(transfers, "key long, one_run boolean, run int, i int, rows int, cells binary")
+    made = parts.select("key", "i", "s", "a", "b").mapInPandas(transfers, "key long, run int, i int, rows int, cells binary")
     matrices = materialise(made, "matrices")
-    told = "key long, i int, into int, out int"
-    short = matrices.filter("one_run").repartition(tasks, "key").sortWithinPartitions("key", "i").select("key", "rows", "cells").mapInPandas(of_whole, told)
-    long = matrices.filter("NOT one_run").drop("one_run")
-    runs = long.groupBy("key", "run").applyInPandas(of_run, "key long, run int, rows int, cells binary")
+    runs = matrices.groupBy("key", "run").applyInPandas(of_run, "key long, run int, rows int, cells binary")
     ends = runs.groupBy("key").applyInPandas(of_document, "key long, run int, before binary, end int")
-    states = short.unionByName(long.groupBy("key", "run").cogroup(ends.groupBy("key", "run")).applyInPandas(inside_run, told))
+    states = matrices.groupBy("key", "run").cogroup(ends.groupBy("key", "run")).applyInPandas(inside_run, "key long, i int, into int, out int")
     traced = parts.join(states, ["key", "i"]).mapInPandas(trace, "key long, doc_id long, i int, ids binary")
     ordered = traced.groupBy("key").agg(F.first("doc_id").alias("doc_id"), F.sort_array(F.collect_list(F.struct("i", "ids"))).alias("parts"))
     return ordered.select("doc_id", F.transform("parts", lambda p: p["ids"]).alias("parts"))
@@ -297,20 +329,24 @@ def encode(docs: DataFrame, model: str, chunk: int = CHUNK, segment: int = SEGME
     arrow_batches(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
 
-    def plain(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            p = pieces_of(model)
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "parts": [[p.whole(t)] for t in batch["text"]]})
-
-    one_chunk = F.length("text") < chunk  # a mark goes before the text
-    both = rows.filter(one_chunk).mapInPandas(plain, "doc_id long, parts array<binary>").unionByName(encode_chunked(rows.filter(~one_chunk), model, chunk, segment))
+    def in_task(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        gc.disable()  # nothing below makes cycles, and what a worker keeps is long to walk
+        try:
+            for batch in batches:
+                p = pieces_of(model)
+                ids = [np.frombuffer(p.whole(t, chunk), "<i4") for t in batch["text"]]
+                yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "n_tokens": [len(x) for x in ids], "ids": ids})
+        finally:
+            gc.enable()
 
     def unpack(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            ids = [np.frombuffer(b"".join(x), "<u4").astype("int32") for x in batch["parts"]]
+            ids = [np.frombuffer(b"".join(x), "<i4") for x in batch["parts"]]
             yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "n_tokens": [len(x) for x in ids], "ids": ids})
 
-    return both.mapInPandas(unpack, "doc_id long, n_tokens long, ids array<int>")
+    told = "doc_id long, n_tokens long, ids array<int>"
+    one_run = F.length("text") < chunk * segment  # a mark goes before the text
+    return rows.filter(one_run).mapInPandas(in_task, told).unionByName(encode_chunked(rows.filter(~one_run), model, chunk, segment).mapInPandas(unpack, told))
 
 
 def decode(rows: DataFrame, model: str) -> DataFrame:
