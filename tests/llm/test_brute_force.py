@@ -3,6 +3,8 @@
 import random
 from collections import Counter
 
+import numpy as np
+
 from tilegraph.llm import licenses, line_templates, quality_ranker, quality_rules
 
 
@@ -165,3 +167,22 @@ def test_scores_from_the_weights(spark):
         raw = sum(a * b for a, b in zip(own, weights))
         expected = 1 / (1 + math.exp(-(math.log(0.7 / 0.3) + slope * (raw - at))))
         assert abs(got[k]["score"] - expected) < 1e-8 and got[k]["predicted"] == int(got[k]["score"] >= 0.7)
+
+
+def test_weights_come_from_every_labelled_row(spark, monkeypatch):
+    """More rows than the 20,000 that a sample once held: weights of all pairs, quantiles of all rows."""
+    n = 21_000
+    docs = spark.range(n).selectExpr("id AS doc_id", "CASE WHEN id % 3 = 0 THEN concat('A! b', id % 7, ' ', repeat('x', int(id % 11))) ELSE concat('word and ', repeat('a ', int(id % 5)), id % 4, '!') END AS text")
+    labels = spark.range(n).selectExpr("id AS doc_id", "int((id % 3 > 0) != (id % 10 = 0)) AS quality")
+    monkeypatch.setattr(quality_ranker, "held_out", lambda c: c < 0)
+    weights, at, slope = quality_ranker.fit(docs, labels)
+    got = quality_ranker.features(docs, ["doc_id"]).join(labels, "doc_id").groupBy("x", "quality").count().collect()
+    x, y, many = np.array([r["x"] for r in got]), np.array([r["quality"] for r in got]), np.array([r["count"] for r in got])
+    d, own = x[y == 1][:, None, :] - x[y == 0][None, :, :], (many[y == 1][:, None] * many[y == 0][None, :])[:, :, None]
+    p = 1 / (1 + np.exp((d * weights).sum(2)))[:, :, None]
+    gradient = -(own * d * p).sum((0, 1)) / own.sum() + 1e-3 * np.array(weights)
+    assert np.abs(gradient).max() < 2e-4 and many.sum() == n
+    scores = np.repeat((x * weights).sum(1), many)
+    assert abs(at - np.quantile(scores, (many[y == 0].sum() / n), method="midpoint")) < 1e-9
+    kinds = np.repeat(y, many)
+    assert abs(6 / slope - np.median(scores[kinds == 1]) + np.median(scores[kinds == 0])) < 1e-9
