@@ -33,8 +33,8 @@ from pyspark.sql import functions as F
 from tilegraph.llm.common import arrow_batches, materialise, text_or_empty
 
 CHUNK, SEGMENT = 16_384, 64
-#: Bytes of words and their ids that a worker keeps (an entry takes ENTRY more), and pairs of pieces: some 100 MB together.
-MOST_CACHED, ENTRY, MOST_PAIRS = 64 << 20, 190, 150_000
+#: Bytes of words and their ids that a worker keeps (an entry takes ENTRY more), and pairs of pieces: some 350 MB together.
+MOST_CACHED, ENTRY, MOST_PAIRS = 256 << 20, 190, 500_000
 SPACE = "▁"
 UNIT = re.compile(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+")
 LINE_UNIT = re.compile(f"{SPACE}+[^{SPACE}\n]*|\n|[^{SPACE}\n]+")
